@@ -1,9 +1,11 @@
 """Queries and oracle SQL of this subpackage."""
 
-from bicores.llm import mixing, packing
+from bicores.llm import language, mixing, packing, quality
 
 QUERIES = {
     "op2_mix": mixing.op2_mix,
+    "op4_quality": quality.op4_quality,
     "op9_pack": packing.op9_pack,
+    "op10_language": language.op10_language,
 }
 ORACLES = {**mixing.ORACLES}
