@@ -12,7 +12,6 @@ from __future__ import annotations
 
 import os
 import zlib
-from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -25,8 +24,15 @@ VOCABULARY = "word_bpe_49k.json"
 OUT = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
+def byte_signs() -> list[str]:
+    """The printable sign that stands for each byte in byte-level vocabularies: itself where Latin-1 prints it, else the next free one from code point 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    spare = iter(range(256, 512))
+    return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
+
+
 class WordIds(dict):
-    """Ids of chunks between ASCII white space, encoded once. White space only separates words for this vocabulary, so a text's ids are its chunks' ids in a row."""
+    """Ids, as little-endian bytes, of chunks between ASCII white space, encoded once. White space only separates words for this vocabulary, so a text's ids are its chunks' ids in a row."""
 
     MOST = 1_000_000
 
@@ -35,19 +41,28 @@ class WordIds(dict):
         from tokenizers import Tokenizer
 
         super().__init__()
-        self.tokenizer, self.words = Tokenizer.from_file(path), {}
-        self.marks = {m: tuple(self.tokenizer.encode(m, add_special_tokens=False).ids) for m in (".", ",")}
+        self.tokenizer, self.words, self.signs = Tokenizer.from_file(path), {}, byte_signs()
+        self.split = self.tokenizer.model.tokenize
+        self.marks = {m: self.whole(m) for m in (".", ",")} | {"": b""}
+
+    def whole(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
+
+    def word(self, core: str) -> bytes:
+        """Of a lower-case run of letters: what the model makes of its byte signs."""
+        signs = core if core.isascii() else "".join(map(self.signs.__getitem__, core.encode()))
+        return b"".join([t.id.to_bytes(4, "little") for t in self.split(signs)])
 
-    def __missing__(self, chunk: bytes) -> tuple:
+    def __missing__(self, chunk: bytes) -> bytes:
         text = chunk.decode()
         core, mark = (text[:-1], text[-1]) if text[-1] in ".," else (text, "")
         if core.isalpha() and max(core) < "İ":  # such letters have one lower case each and stay apart from marks
             core = core.lower()
             if (ids := self.words.get(core)) is None:
-                ids = self.words[core] = tuple(self.tokenizer.encode(core, add_special_tokens=False).ids)
-            ids = ids + self.marks[mark] if mark else ids
+                ids = self.words[core] = self.word(core)
+            ids += self.marks[mark]
         else:
-            ids = tuple(self.tokenizer.encode(text, add_special_tokens=False).ids)
+            ids = self.whole(text)
         self[chunk] = ids
         return ids
 
@@ -55,8 +70,8 @@ class WordIds(dict):
         if len(self) > self.MOST or len(self.words) > self.MOST:
             self.clear()
             self.words.clear()
-        ids = np.fromiter(chain.from_iterable(map(self.__getitem__, (text or "").encode().split())), dtype="<u4")
-        return np.append(ids, np.uint32(END_ID))
+        ids = b"".join(map(self.__getitem__, (text or "").encode().split()))
+        return np.frombuffer(ids + END_ID.to_bytes(4, "little"), dtype="<u4")
 
 
 _ENCODERS: dict[str, WordIds] = {}
