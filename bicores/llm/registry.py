@@ -1,12 +1,13 @@
 """Queries and oracle SQL of this subpackage."""
 
-from bicores.llm import language, mixing, packing, quality, sitestyle, substring
+from bicores.llm import language, minhash, mixing, packing, quality, sitestyle, substring
 
 QUERIES = {
     "op1_main_text": sitestyle.op1_main_text,
     "op2_mix": mixing.op2_mix,
     "op3_substring": substring.op3_substring,
     "op4_quality": quality.op4_quality,
+    "op5_minhash": minhash.op5_minhash,
     "op9_pack": packing.op9_pack,
     "op10_language": language.op10_language,
 }
