@@ -1,6 +1,6 @@
 """Queries and oracle SQL of this subpackage."""
 
-from bicores.llm import language, minhash, mixing, packing, quality, sitestyle, substring
+from bicores.llm import fingerprint, language, minhash, mixing, packing, quality, sitestyle, substring
 
 QUERIES = {
     "op1_main_text": sitestyle.op1_main_text,
@@ -8,6 +8,7 @@ QUERIES = {
     "op3_substring": substring.op3_substring,
     "op4_quality": quality.op4_quality,
     "op5_minhash": minhash.op5_minhash,
+    "op6_fingerprint": fingerprint.op6_fingerprint,
     "op9_pack": packing.op9_pack,
     "op10_language": language.op10_language,
 }

@@ -3,11 +3,29 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from bicores.llm import mixing, packing
+from bicores.llm import minhash, mixing, packing, quality, substring
 from bicores.llm.store import persisted
 
 
+def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality classifier doesn't reject: those with a score of 0.3 or more."""
+    model = quality.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return quality.scored(docs, model, out_col="_score").where("_score >= 0.3").select(*docs.columns)
+
+
+def keep_one_of_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document, that of the smallest id, of each group of near-duplicates."""
+    return minhash.dedup(docs).where("kept").select(*docs.columns)
+
+
+def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without the sentences that an earlier place has; n_chars follows the text, and documents that lose all of it go."""
+    cut = substring.dedup(docs).withColumn("n_chars", F.when(F.col("removed").isNull(), F.col("n_chars")).otherwise(F.length("text").cast("long")))
+    return cut.where("removed is null or trim(text) <> ''").select(*docs.columns)
+
+
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them."""
     return mixing.emit(mixing.mix(docs), docs.columns)
@@ -19,6 +37,9 @@ def pack_windows(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 STAGES = [
+    ("quality classifier", keep_quality),
+    ("MinHash near-dedup", keep_one_of_near),
+    ("substring dedup", cut_repeats),
     ("mixing sources to target weights", mix_sources),
     ("packing", pack_windows),
 ]
