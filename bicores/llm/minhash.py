@@ -29,12 +29,14 @@ from bicores.llm.store import persisted
 SHINGLE, BANDS, ROWS, SIMILAR = 5, 10, 3, 0.8
 DF_BITS = 16
 ADDED = ("class_id", "kept")
+#: Up to so many ids with candidates (8 bytes each) are broadcast to pick their texts from a scan; beyond it, texts are picked by a shuffled join.
+MOST_ENDS = 2_000_000
 TOKEN = re.compile(r"\w+")
 _M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
 class WordHashes(dict):
-    MOST = 1_000_000
+    MOST = 250_000
 
     def __missing__(self, word: str) -> int:
         self[word] = h = xxhash.xxh3_64_intdigest(word.encode())
@@ -191,8 +193,9 @@ def classes(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col
         if pairs.isEmpty():
             break
         compared = pairs if compared is None else compared.unionByName(pairs)
-        ends = pairs.select(F.col("a").alias("doc")).unionByName(pairs.select(F.col("b").alias("doc"))).distinct()
-        found = persisted(verified(pairs, texts.join(ends, "doc"), idf, similar))
+        ends = persisted(pairs.select(F.col("a").alias("doc")).unionByName(pairs.select(F.col("b").alias("doc"))).distinct())
+        few = ends.limit(MOST_ENDS + 1).count() <= MOST_ENDS
+        found = persisted(verified(pairs, persisted(texts.join(F.broadcast(ends) if few else ends, "doc", "left_semi")), idf, similar))
         if k and found.isEmpty():
             break
         links = links.unionByName(found)
