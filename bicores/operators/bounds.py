@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from bicores.functions import native
-from bicores.operators.graph import Bipartite, degree_stats, with_degrees
+from bicores.operators.graph import Bipartite, side_stats, with_degrees
 
 CANDIDATE_CAP = 5_000_000
 
@@ -22,11 +22,10 @@ def slot_edges(g: Bipartite, low: int = 1, high: int | None = None) -> DataFrame
 
 def init_folded(g: Bipartite, low: int = 1, high: int | None = None) -> tuple[DataFrame, DataFrame]:
     """Order 0: a U slot starts at the largest neighbour degree, a V slot at V's own degree; V has as many slots as its largest neighbour degree."""
-    stats = degree_stats(g)
     cap = lambda c: F.col(c) if high is None else F.least(F.col(c), F.lit(high))
     slots = lambda c: F.explode(F.sequence(F.lit(low), cap(c))).alias("alpha")
-    su = stats.where(f"side = 'U' and d >= {low}").select(slots("d"), "id", F.col("max_nbr_d").alias("b"))
-    sv = stats.where(f"side = 'V' and max_nbr_d >= {low}").select(slots("max_nbr_d"), "id", F.col("d").alias("b"))
+    su = side_stats(g, "u").where(F.col("d") >= low).select(slots("d"), "id", F.col("max_nbr_d").alias("b"))
+    sv = side_stats(g, "v").where(F.col("max_nbr_d") >= low).select(slots("max_nbr_d"), "id", F.col("d").alias("b"))
     return su, sv
 
 
@@ -63,8 +62,8 @@ def step_folded(edges: DataFrame, su: DataFrame, sv: DataFrame, layout: str = "h
 
 def init_mixed(g: Bipartite) -> tuple[DataFrame, DataFrame]:
     """Order 0 of the mixed form as (id, prof): every slot holds the largest neighbour degree."""
-    stats = degree_stats(g).select("side", "id", F.expr("array_repeat(max_nbr_d, d)").alias("prof"))
-    return stats.where("side = 'U'").drop("side"), stats.where("side = 'V'").drop("side")
+    prof = lambda side: side_stats(g, side).select("id", F.expr("array_repeat(max_nbr_d, d)").alias("prof"))
+    return prof("u"), prof("v")
 
 
 def _gathered(g: Bipartite, profiles: DataFrame, own: str, other: str) -> DataFrame:

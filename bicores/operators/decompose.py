@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from bicores.functions import native
 from bicores.operators import bounds, kernels
-from bicores.operators.graph import Bipartite, swap
+from bicores.operators.graph import Bipartite, joined_sides, swap
 from bicores.state import cut
 
 #: Live edges of a slot up to which one task settles it (two ints an edge, several times over).
@@ -42,18 +42,11 @@ class Result:
 
     def profiles(self) -> DataFrame:
         """(side, id, alpha, beta): beta profiles of U, alpha profiles of V; ids as strings where the sides' types differ."""
-        u, v = self.u_beta, self.v_alpha
-        if dict(u.dtypes)["id"] != dict(v.dtypes)["id"]:
-            u, v = (x.withColumn("id", F.col("id").cast("string")) for x in (u, v))
-        return u.select(F.lit("U").alias("side"), "id", "alpha", "beta").unionByName(v.select(F.lit("V").alias("side"), "id", "alpha", "beta"))
+        return joined_sides(self.u_beta, self.v_alpha)
 
     def arrays(self) -> DataFrame:
         """(side, id, profile) of U's beta and V's folded beta profile."""
-        u, v = self.u_beta, self.v_beta
-        if dict(u.dtypes)["id"] != dict(v.dtypes)["id"]:
-            u, v = (x.withColumn("id", F.col("id").cast("string")) for x in (u, v))
-        rows = u.select(F.lit("U").alias("side"), "id", "alpha", "beta").unionByName(v.select(F.lit("V").alias("side"), "id", "alpha", "beta"))
-        return rows.groupBy("side", "id").agg(F.transform(F.array_sort(F.collect_list(F.struct("alpha", "beta"))), lambda p: p["beta"]).alias("profile"))
+        return joined_sides(self.u_beta, self.v_beta).groupBy("side", "id").agg(F.transform(F.array_sort(F.collect_list(F.struct("alpha", "beta"))), lambda p: p["beta"]).alias("profile"))
 
 
 def transposed(rows: DataFrame, slot: str, value: str) -> DataFrame:

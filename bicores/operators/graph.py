@@ -35,9 +35,16 @@ def side_degrees(g: Bipartite, side: str) -> DataFrame:
     return g.edges.groupBy(F.col(side).alias("id")).agg(F.count("*").cast("int").alias("d"))
 
 
+def joined_sides(u: DataFrame, v: DataFrame) -> DataFrame:
+    """Rows of both sides under a column side; ids as strings where the sides' types differ."""
+    if dict(u.dtypes)["id"] != dict(v.dtypes)["id"]:
+        u, v = (x.withColumn("id", F.col("id").cast("string")) for x in (u, v))
+    return u.select(F.lit("U").alias("side"), "*").unionByName(v.select(F.lit("V").alias("side"), "*"))
+
+
 def degrees(g: Bipartite) -> DataFrame:
     """(side, id, d) of both sides."""
-    return side_degrees(g, "u").select(F.lit("U").alias("side"), "id", "d").unionByName(side_degrees(g, "v").select(F.lit("V").alias("side"), "id", "d"))
+    return joined_sides(side_degrees(g, "u"), side_degrees(g, "v"))
 
 
 def with_degrees(g: Bipartite) -> DataFrame:
@@ -46,11 +53,15 @@ def with_degrees(g: Bipartite) -> DataFrame:
     return g.edges.join(du.withColumnRenamed("id", "u"), "u").join(dv.withColumnRenamed("id", "v"), "v").select("u", "v", "du", "dv")
 
 
+def side_stats(g: Bipartite, side: str) -> DataFrame:
+    """(id, d, max_nbr_d) of one side."""
+    own, other = ("du", "dv") if side == "u" else ("dv", "du")
+    return with_degrees(g).groupBy(F.col(side).alias("id")).agg(F.max(own).alias("d"), F.max(other).alias("max_nbr_d"))
+
+
 def degree_stats(g: Bipartite) -> DataFrame:
     """(side, id, d, max_nbr_d)."""
-    both = with_degrees(g)
-    one = lambda side, own, other: both.groupBy(F.lit(side.upper()).alias("side"), F.col(side).alias("id")).agg(F.max(own).alias("d"), F.max(other).alias("max_nbr_d"))
-    return one("u", "du", "dv").unionByName(one("v", "dv", "du"))
+    return joined_sides(side_stats(g, "u"), side_stats(g, "v"))
 
 
 def neighbors(g: Bipartite, side: str, id_) -> DataFrame:

@@ -5,17 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bicores.operators.graph import Bipartite, degrees, dense_ids
+from bicores.operators.graph import Bipartite, degrees, dense_ids, joined_sides
 from bicores.state import cut
 
 
 def joint_ids(g: Bipartite) -> DataFrame:
     """(side, id, n): 0-based joint numbers, U first, each side in id order. Ids as strings where the sides' types differ."""
-    u, v = dense_ids(g, "u"), dense_ids(g, "v")
-    if dict(u.dtypes)["id"] != dict(v.dtypes)["id"]:
-        u, v = (x.withColumn("id", F.col("id").cast("string")) for x in (u, v))
-    n_u = u.count()
-    return u.select(F.lit("U").alias("side"), "id", "n").unionByName(v.select(F.lit("V").alias("side"), "id", (F.col("n") + n_u).alias("n")))
+    u, v = cut(dense_ids(g, "u")), dense_ids(g, "v")
+    return joined_sides(u, v.withColumn("n", F.col("n") + u.count()))
 
 
 def segment(g: Bipartite, n: int) -> DataFrame:
