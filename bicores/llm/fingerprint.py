@@ -41,14 +41,8 @@ def signatures(terms: DataFrame, keys: list[str], weights: list[str], samples: i
     A text's samples are minima, pre-aggregated; if terms are partitioned by some of the keys, nothing is shuffled. Blocks of samples are rows of their own, which keeps the compiled code small."""
     block = F.explode(F.array(*[F.lit(i) for i in range(0, samples, BLOCK)])).alias("block")
     rows = terms.select(*keys, "term", *[F.when(F.col(w) > 0, F.log(w)).alias(f"log_{w}") for w in weights], block)
-    least = []
-    for i in range(BLOCK):
-        drawn = draws(F.col("term"), F.col("block") + i)
-        first = F.when(F.col(f"log_{weights[0]}").isNotNull(), ranked(F.col("term"), F.col(f"log_{weights[0]}"), *drawn))
-        least.append(F.min(first).alias(f"s0_{i}"))
-        for k, w in enumerate(weights[1:], 1):
-            own = F.when(F.col(f"log_{w}") == F.col(f"log_{weights[0]}"), first).when(F.col(f"log_{w}").isNotNull(), ranked(F.col("term"), F.col(f"log_{w}"), *drawn))
-            least.append(F.min(own).alias(f"s{k}_{i}"))
+    # draws are common subexpressions of the minima only as long as no branch guards them; an absent term's null logarithm makes its rank null
+    least = [F.min(ranked(F.col("term"), F.col(f"log_{w}"), *draws(F.col("term"), F.col("block") + i))).alias(f"s{k}_{i}") for i in range(BLOCK) for k, w in enumerate(weights)]
     minima = rows.groupBy(*keys, "block").agg(*least)
     names = [f"s{k}_{i}" for k in range(len(weights)) for i in range(BLOCK)]
     blocks = minima.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct("block", *names))).alias("blocks"))
@@ -81,17 +75,18 @@ def next_ids(ids: DataFrame) -> DataFrame:
 
 def fingerprints(docs: DataFrame, id_col="doc_id", text_col="text", samples: int = SAMPLES) -> DataFrame:
     """Per row of docs: its fingerprint, that of its edited text, and the likenesses; the contract's columns."""
-    base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(text_col, F.lit("")).alias("text")).withColumn("key", F.xxhash64("text"))
-    rows = persisted(base.groupBy("doc_id", "key").agg(F.max(F.length("text")).alias("n"), F.count("*").alias("times")))
-    heads = rows.where("doc_id is not null").groupBy("doc_id").agg(F.min(F.struct("key", "times")).alias("head"))
-    following = next_ids(heads.select("doc_id")).join(heads.select(F.col("doc_id").alias("next_id"), F.col("head.key").alias("next_key"), F.col("head.times").alias("next_times")), "next_id")
-    wanted = persisted(rows.join(following, "doc_id", "left").withColumn("quarter", F.floor(F.col("n") / 4).cast("int")))
-
-    asks = wanted.where("next_id is not null").select(F.col("doc_id").alias("for_id"), F.col("key").alias("for_key"), "next_id", "next_key", "quarter")
-    heads_of = base.select(F.col("doc_id").alias("next_id"), F.col("key").alias("next_key"), "text")
-    pieces = heads_of.join(asks, ["next_id", "next_key"]).select(F.col("for_id").alias("doc_id"), F.col("for_key").alias("key"), F.substring("text", F.lit(1), F.col("quarter")).alias("piece"))
-    ends = wanted.select("doc_id", "key", "n", "quarter", (F.col("times") * F.coalesce("next_times", F.lit(1))).alias("seen"))
-    both = base.join(pieces, ["doc_id", "key"], "left").join(ends, base["doc_id"].eqNullSafe(ends["doc_id"]) & (base["key"] == ends["key"])).select(base["doc_id"], base["key"], "n", "seen", "text", F.concat(F.substring("text", F.lit(1), F.col("n") - F.col("quarter")), F.coalesce("piece", F.lit(""))).alias("edited"))
+    # a row's identity is (doc_id, key), never null: rows without id get 0 and a key of another kind
+    told, text = F.col(id_col).cast("long"), F.coalesce(text_col, F.lit(""))
+    base = docs.select(F.coalesce(told, F.lit(0)).alias("doc_id"), F.when(told.isNull(), F.xxhash64(text, F.lit(1))).otherwise(F.xxhash64(text)).alias("key"), told.isNull().alias("no_id"), text.alias("text"))
+    rows = persisted(base.groupBy("doc_id", "key", "no_id").agg(F.max(F.length("text")).alias("n"), F.count("*").alias("times")))
+    heads = rows.where("not no_id").groupBy("doc_id").agg(F.min(F.struct("key", "times")).alias("head"))
+    following = next_ids(heads.select("doc_id")).join(heads.select(F.col("doc_id").alias("next_id"), F.col("head.key").alias("next_key"), F.col("head.times").alias("next_times")), "next_id").withColumn("no_id", F.lit(False))
+    wanted = persisted(rows.join(following, ["doc_id", "no_id"], "left").withColumn("quarter", F.floor(F.col("n") / 4).cast("int")))
+
+    texts_of = base.select("doc_id", "key", "text")
+    asks = wanted.select(F.col("doc_id").alias("for_id"), F.col("key").alias("for_key"), F.col("next_id").alias("doc_id"), F.col("next_key").alias("key"), "n", "quarter", (F.col("times") * F.coalesce("next_times", F.lit(1))).alias("seen"))
+    pieces = asks.join(texts_of, ["doc_id", "key"], "left").select(F.col("for_id").alias("doc_id"), F.col("for_key").alias("key"), "n", "quarter", "seen", F.coalesce(F.substring("text", F.lit(1), F.col("quarter")), F.lit("")).alias("piece"))
+    both = texts_of.join(pieces, ["doc_id", "key"]).select("doc_id", "key", "seen", "text", F.concat(F.substring("text", F.lit(1), F.col("n") - F.col("quarter")), "piece").alias("edited"))
 
     texts = both.select("doc_id", "key", "seen", F.explode(F.array(F.struct(F.lit(0).alias("edit"), F.col("text").alias("t")), F.struct(F.lit(1).alias("edit"), F.col("edited").alias("t")))).alias("x"))
     words = texts.select("doc_id", "key", "seen", F.col("x.edit").alias("edit"), F.explode(F.split("x.t", SPACE)).alias("word")).where("word <> ''").select("doc_id", "key", "seen", "edit", F.xxhash64("word").alias("term"))
@@ -101,13 +96,12 @@ def fingerprints(docs: DataFrame, id_col="doc_id", text_col="text", samples: int
 
     empty = F.array_repeat(F.lit(-1), samples)
     digests = both.groupBy("doc_id", "key").agg(F.max(F.sha2("edited", 256)).alias("edited_sha256"))
-    same = lambda other: F.col("w.doc_id").eqNullSafe(F.col(f"{other}.doc_id")) & (F.col("w.key") == F.col(f"{other}.key"))
-    out = wanted.alias("w").join(digests.alias("d"), same("d")).join(sigs.alias("s"), same("s"), "left")
-    out = out.join(sigs.select(F.col("doc_id").alias("n_id"), F.col("key").alias("n_key"), F.col("sig_own").alias("sig_next")), (F.col("w.next_id") == F.col("n_id")) & (F.col("w.next_key") == F.col("n_key")), "left")
+    out = wanted.join(digests, ["doc_id", "key"]).join(sigs, ["doc_id", "key"], "left")
+    out = out.join(sigs.select(F.col("doc_id").alias("next_id"), F.col("key").alias("next_key"), F.col("sig_own").alias("sig_next")), ["next_id", "next_key"], "left")
     own, edited, after = (F.coalesce(c, empty) for c in ("sig_own", "sig_edited", "sig_next"))
     return out.select(
-        F.col("w.doc_id").alias("doc_id"), F.col("n").cast("long").alias("n_chars"), "edited_sha256", hexed(own).alias("fingerprint"), hexed(edited).alias("edited_fingerprint"),
-        likeness(own, edited).alias("near_edited"), F.when(F.col("w.next_id").isNull(), F.lit(0.0)).otherwise(likeness(own, after)).alias("near_next"), F.explode(F.array_repeat(F.lit(0), F.col("w.times").cast("int"))).alias("_copy"),
+        F.when(~F.col("no_id"), F.col("doc_id")).alias("doc_id"), F.col("n").cast("long").alias("n_chars"), "edited_sha256", hexed(own).alias("fingerprint"), hexed(edited).alias("edited_fingerprint"),
+        likeness(own, edited).alias("near_edited"), F.when(F.col("next_id").isNull(), F.lit(0.0)).otherwise(likeness(own, after)).alias("near_next"), F.explode(F.array_repeat(F.lit(0), F.col("times").cast("int"))).alias("_copy"),
     ).drop("_copy")
 
 
