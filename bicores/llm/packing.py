@@ -34,14 +34,14 @@ def byte_signs() -> list[str]:
 class WordIds(dict):
     """Ids, as little-endian bytes, of chunks between ASCII white space, encoded once. White space only separates words for this vocabulary, so a text's ids are its chunks' ids in a row."""
 
-    MOST = 1_000_000
+    MOST = 500_000
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         super().__init__()
-        self.tokenizer, self.words, self.signs = Tokenizer.from_file(path), {}, byte_signs()
+        self.tokenizer, self.words, self.signs, self.spilled = Tokenizer.from_file(path), {}, byte_signs(), 0
         self.split = self.tokenizer.model.tokenize
         self.marks = {m: self.whole(m) for m in (".", ",")} | {"": b""}
 
@@ -53,23 +53,31 @@ class WordIds(dict):
         signs = core if core.isascii() else "".join(map(self.signs.__getitem__, core.encode()))
         return b"".join([t.id.to_bytes(4, "little") for t in self.split(signs)])
 
-    def __missing__(self, chunk: bytes) -> bytes:
+    def fresh(self, chunk: bytes, keep: bool = False) -> bytes:
         text = chunk.decode()
         core, mark = (text[:-1], text[-1]) if text[-1] in ".," else (text, "")
-        if core.isalpha() and max(core) < "İ":  # such letters have one lower case each and stay apart from marks
-            core = core.lower()
-            if (ids := self.words.get(core)) is None:
-                ids = self.words[core] = self.word(core)
-            ids += self.marks[mark]
+        if not core.isalpha() or max(core) >= "İ":
+            return self.whole(text)
+        core = core.lower()  # such letters have one lower case each and stay apart from marks
+        if (ids := self.words.get(core)) is None:
+            ids = self.word(core)
+            if keep and len(self.words) < self.MOST:
+                self.words[core] = ids
+        return ids + self.marks[mark]
+
+    def __missing__(self, chunk: bytes) -> bytes:
+        ids = self.fresh(chunk, True)
+        if len(self) < self.MOST:
+            self[chunk] = ids
+        elif (spilled := self.spilled + 1) < 4 * self.MOST:  # common words come early; what is kept is renewed now and then
+            self.spilled = spilled
         else:
-            ids = self.whole(text)
-        self[chunk] = ids
+            self.clear()
+            self.words.clear()
+            self.spilled = 0
         return ids
 
     def encode(self, text: str | None) -> np.ndarray:
-        if len(self) > self.MOST or len(self.words) > self.MOST:
-            self.clear()
-            self.words.clear()
         ids = b"".join(map(self.__getitem__, (text or "").encode().split()))
         return np.frombuffer(ids + END_ID.to_bytes(4, "little"), dtype="<u4")
 

@@ -28,7 +28,7 @@ _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 class TokenHashes(dict):
     """Hash and shape of each token, computed once per worker."""
 
-    MOST = 1_000_000
+    MOST = 200_000
 
     def __missing__(self, token: str) -> int:
         if token[0].isalnum() or token[0] == "_":
