@@ -11,6 +11,7 @@ Repeated rows are packed as often as they come; very long texts give many window
 from __future__ import annotations
 
 import os
+import re
 import zlib
 
 import numpy as np
@@ -19,7 +20,11 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from bicores.llm.store import bounded_batches, released
+
 CAPACITY, END_ID, POOL, KEEP = 2048, 1, 2048, 256
+#: Letters, then ASCII marks: the vocabulary reads them as two parts.
+WORD_AND_MARKS = re.compile(r"([^\W\d_]+)([!-/:-@\[-^`{-~]*)")
 VOCABULARY = "word_bpe_49k.json"
 OUT = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
@@ -43,7 +48,7 @@ class WordIds(dict):
         super().__init__()
         self.tokenizer, self.words, self.signs, self.spilled = Tokenizer.from_file(path), {}, byte_signs(), 0
         self.split = self.tokenizer.model.tokenize
-        self.marks = {m: self.whole(m) for m in (".", ",")} | {"": b""}
+        self.marks = {"": b""}
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
@@ -55,15 +60,19 @@ class WordIds(dict):
 
     def fresh(self, chunk: bytes, keep: bool = False) -> bytes:
         text = chunk.decode()
-        core, mark = (text[:-1], text[-1]) if text[-1] in ".," else (text, "")
-        if not core.isalpha() or max(core) >= "İ":
+        parts = WORD_AND_MARKS.fullmatch(text)
+        if not parts or not (core := parts[1]).isalpha() or max(core) >= "İ":
             return self.whole(text)
-        core = core.lower()  # such letters have one lower case each and stay apart from marks
+        core, mark = core.lower(), parts[2]  # such letters have one lower case each and stay apart from marks
         if (ids := self.words.get(core)) is None:
             ids = self.word(core)
             if keep and len(self.words) < self.MOST:
                 self.words[core] = ids
-        return ids + self.marks[mark]
+        if (after := self.marks.get(mark)) is None:
+            after = self.whole(mark)
+            if len(self.marks) < 10_000:
+                self.marks[mark] = after
+        return ids + after
 
     def __missing__(self, chunk: bytes) -> bytes:
         ids = self.fresh(chunk, True)
@@ -205,10 +214,12 @@ def pack_partition(batches, path: str | None, capacity: int):
     packer.pack(0)
     if packer.rows:
         yield flush()
+    released()
 
 
 def pack(docs: DataFrame, id_col="doc_id", text_col="text", path: str | None = None, capacity: int = CAPACITY) -> DataFrame:
     """One row per piece of a document: where it starts, how long it is, the CRC-32 of its ids, its window and its place there."""
+    bounded_batches(docs.sparkSession)
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     return plain.mapInPandas(lambda batches: pack_partition(batches, path, capacity), OUT)
 

@@ -25,6 +25,24 @@ def shared_folder(spark: SparkSession) -> str:
     return folder
 
 
+def bounded_batches(spark: SparkSession, rows: int = 1_000) -> None:
+    """Fewer rows at a time between Spark and Python, so that a batch of long texts stays small in a worker. A setting of the session that may change while it runs; results don't depend on it."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+
+
+def released() -> None:
+    """Hand memory that is free again back to the system: a worker lives on between tasks, and its allocators would keep it."""
+    import ctypes
+    import gc
+
+    import pyarrow
+
+    gc.collect()
+    pyarrow.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def persisted(df: DataFrame) -> DataFrame:
     """Write ``df`` as a compressed table in the shared folder and return a frame that reads it: cuts the lineage and survives lost executors."""
     spark = df.sparkSession
