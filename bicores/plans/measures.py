@@ -148,13 +148,14 @@ def simulated(u, v, n_u: int, n_v: int, framework: str = "vertex", block: np.nda
         for a in slots:
             uu, ui, vv, vi = _sub(u, v, du, a)
             trace: list = []
-            kernels.slot_fixpoint(ui, vi, a, alternate=False, trace=trace)
+            top_u = np.zeros(len(uu), np.int64)
+            np.maximum.at(top_u, ui, dv[vv][vi])
+            kernels.slot_fixpoint(ui, vi, a, top_u, dv[vv], alternate=False, trace=trace)
             for r, (x, y) in enumerate(trace):
                 note(r, uu[x], vv[y])
     else:
         for a in slots:
             uu, ui, vv, vi = _sub(u, v, du, a)
-            bv = np.bincount(vi).astype(np.int64)
             bu = np.zeros(len(uu), np.int64)
             np.maximum.at(bu, ui, dv[vv][vi])
             bv = dv[vv].astype(np.int64)
@@ -173,8 +174,10 @@ def simulated(u, v, n_u: int, n_v: int, framework: str = "vertex", block: np.nda
                 bu, bv, r = nu, nv, r + 1
     messages = sum(int(sent_u[x].sum() + sent_v[y].sum()) for x, y in changed)
     pairs = sum(int((sent_u * du)[x].sum() + (sent_v * most_v)[y].sum()) for x, y in changed)
+    # the mixed form changes the same vertices in the same rounds, but its V profiles have as many slots as V has neighbours
+    mixed = sum(int((sent_u * du)[x].sum() + (sent_v * dv)[y].sum()) for x, y in changed)
     active = [(x, y) for x, y in changed if x.any() or y.any()]
-    return {"rounds": len(active) + 1, "messages": messages, "pairs": pairs, "bytes": 8 * pairs}
+    return {"rounds": len(active) + 1, "messages": messages, "pairs": pairs, "pairs_mixed": mixed, "bytes": 8 * pairs}
 
 
 def exact_match(a: Result, b: Result) -> DataFrame:

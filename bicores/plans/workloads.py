@@ -35,12 +35,12 @@ def exp1_optimizations(spark: SparkSession, d: str, graphs=DEFAULT, frameworks=F
     rows = []
     for name in graphs:
         g = GRAPHS[name](spark, d)
-        slots, tried = measures.payload_slots(g).first(), measures.candidates(g).first()["pairs"]
+        tried = measures.candidates(g).first()["pairs"]
         for f in frameworks:
             traffic = _traffic(g, f)
             for v in variants:
                 seconds, _ = _timed(g, f, v)
-                pairs = traffic["pairs"] if v in ("fold", "full") else round(traffic["pairs"] * slots["mixed"] / slots["folded"])
+                pairs = traffic["pairs" if v in ("fold", "full") else "pairs_mixed"]
                 rows.append({"graph": name, "framework": f, "variant": v, "seconds": seconds, "messages": traffic["messages"], "pairs": pairs, "bytes": 8 * pairs, "candidates": int(tried)})
     return measures.frame(spark, rows)
 
