@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bicores.llm.quality import crc_mod, uniform
+from bicores.llm.store import bounded_batches
 
 BITS = 15
 #: About so many documents teach the classifier, at least LEAST of each language that has them.
@@ -117,6 +118,7 @@ def temperature(scores: np.ndarray, y: np.ndarray) -> float:
 
 def fit(docs: DataFrame, train_rows: int = TRAIN_ROWS, fold: int = 4, held: int = 2, id_col="doc_id", text_col="text", lang_col="lang") -> dict:
     """Languages, inverse document frequencies, weights and temperature."""
+    bounded_batches(docs.sparkSession)
     learn = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).where((crc_mod(F.col("doc_id"), fold) != held) & F.col("text").isNotNull() & F.col("lang").isNotNull())
     per = {r["lang"]: r["count"] for r in learn.groupBy("lang").count().collect()}
     langs = sorted(per)
@@ -154,6 +156,7 @@ def predict(text: str | None, model: dict) -> tuple[str, float]:
 
 def identified(docs: DataFrame, model: dict, text_col="text") -> DataFrame:
     """docs with lang_pred and score."""
+    bounded_batches(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("lang_pred string, score double")

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from bicores.llm.components import components
-from bicores.llm.store import persisted
+from bicores.llm.store import Kept, bounded_batches, persisted, released
 
 SHINGLE, BANDS, ROWS, SIMILAR = 5, 10, 3, 0.8
 DF_BITS = 16
@@ -35,15 +35,12 @@ TOKEN = re.compile(r"\w+")
 _M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
-class WordHashes(dict):
-    MOST = 250_000
-
+class WordHashes(Kept):
     def __missing__(self, word: str) -> int:
-        self[word] = h = xxhash.xxh3_64_intdigest(word.encode())
-        return h
+        return self.keep(word, xxhash.xxh3_64_intdigest(word.encode()))
 
 
-_WORDS = WordHashes()
+_WORDS = WordHashes(150_000)
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -61,8 +58,6 @@ def shingles(words: list[str], size: int = SHINGLE) -> np.ndarray:
     """64-bit hashes of all shingles, repeats included."""
     if not words:
         return np.empty(0, np.uint64)
-    if len(_WORDS) > _WORDS.MOST:
-        _WORDS.clear()
     h = np.fromiter(map(_WORDS.__getitem__, words), dtype=np.uint64, count=len(words))
     n = max(1, len(h) - size + 1)
     out = np.zeros(n, np.uint64)
@@ -78,6 +73,7 @@ def bucket_counts(batches):
             seen[np.unique(shingles(tokens(text)) >> np.uint64(64 - DF_BITS)).astype(np.int64)] += 1
     at = np.flatnonzero(seen)
     yield pd.DataFrame({"bucket": at, "n": seen[at]})
+    released()
 
 
 def weights(text: str | None, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -128,6 +124,7 @@ def signature_rows(batches, idf):
             bands = mixed((mixed(samples(s, w)).reshape(BANDS, ROWS) * np.array([1, 3, 5], np.uint64)).sum(axis=1, dtype=np.uint64))
             rows.append((doc, xxhash.xxh3_128_digest(" ".join(words).encode()), bands.view(np.int64).tolist()))
         yield pd.DataFrame(rows, columns=["doc", "same", "bands"])
+    released()
 
 
 def similarity(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
@@ -161,7 +158,7 @@ def verified(pairs: DataFrame, texts: DataFrame, idf, similar: float) -> DataFra
 
     @F.pandas_udf("double")
     def of(left: pd.Series, right: pd.Series) -> pd.Series:
-        parsed = functools.lru_cache(256)(lambda t: weights(t, idf.value))
+        parsed = functools.lru_cache(32)(lambda t: weights(t, idf.value))
         return pd.Series([similarity(parsed(a), parsed(b)) for a, b in zip(left, right, strict=True)], dtype="float64")
 
     one = pairs.join(texts.select(F.col("doc").alias("a"), F.col("text").alias("text_a")), "a")
@@ -172,6 +169,7 @@ def verified(pairs: DataFrame, texts: DataFrame, idf, similar: float) -> DataFra
 def classes(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col="text", rounds: int = 2) -> DataFrame:
     """(doc, class_id) of the ids that are not alone, the smallest id of their class included."""
     spark = docs.sparkSession
+    bounded_batches(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).where("doc is not null and text is not null")
     idf = spark.sparkContext.broadcast(inverse_frequencies(texts))
     signed = persisted(texts.mapInPandas(lambda b: signature_rows(b, idf.value), "doc long, same binary, bands array<long>"))

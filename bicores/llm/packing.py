@@ -20,9 +20,11 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bicores.llm.store import bounded_batches, released
+from bicores.llm.store import Kept, bounded_batches, released
 
 CAPACITY, END_ID, POOL, KEEP = 2048, 1, 2048, 256
+#: A worker keeps the ids of so many chunks and of so many words.
+MOST_WORDS = 300_000
 #: Letters, then ASCII marks: the vocabulary reads them as two parts.
 WORD_AND_MARKS = re.compile(r"([^\W\d_]+)([!-/:-@\[-^`{-~]*)")
 VOCABULARY = "word_bpe_49k.json"
@@ -36,17 +38,15 @@ def byte_signs() -> list[str]:
     return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
 
 
-class WordIds(dict):
+class WordIds(Kept):
     """Ids, as little-endian bytes, of chunks between ASCII white space, encoded once. White space only separates words for this vocabulary, so a text's ids are its chunks' ids in a row."""
 
-    MOST = 500_000
-
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        super().__init__()
-        self.tokenizer, self.words, self.signs, self.spilled = Tokenizer.from_file(path), {}, byte_signs(), 0
+        super().__init__(MOST_WORDS)
+        self.tokenizer, self.words, self.signs = Tokenizer.from_file(path), Kept(MOST_WORDS), byte_signs()
         self.split = self.tokenizer.model.tokenize
         self.marks = {"": b""}
 
@@ -66,8 +66,8 @@ class WordIds(dict):
         core, mark = core.lower(), parts[2]  # such letters have one lower case each and stay apart from marks
         if (ids := self.words.get(core)) is None:
             ids = self.word(core)
-            if keep and len(self.words) < self.MOST:
-                self.words[core] = ids
+            if keep:
+                self.words.keep(core, ids)
         if (after := self.marks.get(mark)) is None:
             after = self.whole(mark)
             if len(self.marks) < 10_000:
@@ -75,16 +75,7 @@ class WordIds(dict):
         return ids + after
 
     def __missing__(self, chunk: bytes) -> bytes:
-        ids = self.fresh(chunk, True)
-        if len(self) < self.MOST:
-            self[chunk] = ids
-        elif (spilled := self.spilled + 1) < 4 * self.MOST:  # common words come early; what is kept is renewed now and then
-            self.spilled = spilled
-        else:
-            self.clear()
-            self.words.clear()
-            self.spilled = 0
-        return ids
+        return self.keep(chunk, self.fresh(chunk, True))
 
     def encode(self, text: str | None) -> np.ndarray:
         ids = b"".join(map(self.__getitem__, (text or "").encode().split()))

@@ -17,35 +17,32 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from bicores.llm.store import Kept, bounded_batches
+
 BITS = 18
 #: At most about so many labelled rows teach the model (a hash of the id picks them); more change little.
-TRAIN_ROWS = 8_000
+TRAIN_ROWS = 4_000
 TOKEN = re.compile(r"\w+|([^\w\s])\1*")
 REPEAT = np.uint32(0x9E3779B1)
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
-class TokenHashes(dict):
-    """Hash and shape of each token, computed once per worker."""
-
-    MOST = 200_000
+class TokenHashes(Kept):
+    """Hash and shape of each token."""
 
     def __missing__(self, token: str) -> int:
         if token[0].isalnum() or token[0] == "_":
             shape = b"\0d" if token.isdigit() else b"\0U" if token.isupper() and len(token) > 1 else b"\0C" if token[0].isupper() else b"\0l" if token.isalpha() else b"\0x"
         else:
             shape = token[:3].encode()
-        self[token] = both = zlib.crc32(token.encode()) << 32 | zlib.crc32(shape)
-        return both
+        return self.keep(token, zlib.crc32(token.encode()) << 32 | zlib.crc32(shape))
 
 
-_HASHES = TokenHashes()
+_HASHES = TokenHashes(100_000)
 
 
 def features(text: str | None) -> tuple[np.ndarray, np.ndarray]:
     """Indices below 2**BITS and their values."""
-    if len(_HASHES) > _HASHES.MOST:
-        _HASHES.clear()
     tokens = [m.group() for m in TOKEN.finditer(text or "")]
     if not tokens:
         return np.empty(0, np.int64), np.empty(0)
@@ -110,6 +107,7 @@ def feature_rows(batches):
 
 def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, fold: int = 5, id_col="doc_id", text_col="text", label_col="quality") -> tuple[np.ndarray, float]:
     """The model, from labelled rows outside the held-out fold; the sample's labels are few, so they are broadcast."""
+    bounded_batches(docs.sparkSession)
     usable = labels.where(F.col(label_col).isin(0, 1) & F.col(id_col).isNotNull() & (crc_mod(F.col(id_col), fold) != 0)).groupBy(F.col(id_col).alias("doc_id")).agg(F.max(label_col).cast("int").alias("quality"))
     n = usable.count()
     sample = usable.where(uniform(F.col("doc_id"), 4) < F.lit(train_rows / max(n, 1)))
@@ -121,6 +119,7 @@ def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, fold:
 
 def scored(docs: DataFrame, model: tuple[np.ndarray, float], text_col="text", out_col="score") -> DataFrame:
     """docs with a score of 0 to 1, computed in Arrow batches."""
+    bounded_batches(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("double")

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bicores.llm.store import persisted
+from bicores.llm.store import bounded_batches, persisted
 
 THRESHOLD, DAMPING, LEAST_PAGES = 0.2, 0.9, 3
 #: Noise entries (16 bytes each) up to this number go to every task; beyond it pages meet theirs by a join.
@@ -200,6 +200,7 @@ def noise_of(features: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
 
 def main_texts(pages: DataFrame, url_col="url", html_col="html", most_noise: int = MOST_NOISE) -> DataFrame:
     """pages with text, the main text of each."""
+    bounded_batches(pages.sparkSession)
     keyed = pages.withColumn("_page_key", F.xxhash64(url_col, html_col))
     features = persisted(keyed.select(F.col("_page_key").alias("page_key"), F.col(url_col).alias("url"), F.col(html_col).alias("html")).mapInPandas(feature_rows, "page_key long, host long, path long, kind int, variant long"))
     noise = persisted(noise_of(features))

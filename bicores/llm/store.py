@@ -25,9 +25,28 @@ def shared_folder(spark: SparkSession) -> str:
     return folder
 
 
-def bounded_batches(spark: SparkSession, rows: int = 1_000) -> None:
-    """Fewer rows at a time between Spark and Python, so that a batch of long texts stays small in a worker. A setting of the session that may change while it runs; results don't depend on it."""
+def bounded_batches(spark: SparkSession, rows: int = 1_000, size: int = 4_194_304) -> None:
+    """Fewer rows and bytes at a time between Spark and Python, so that a batch of long texts stays small in a worker. Settings of the session that may change while it runs; results don't depend on them."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(size))
+
+
+class Kept(dict):
+    """A worker's cache of bounded size. Common keys come early and stay; after many keys that found no room it starts anew, in case the input has changed."""
+
+    def __init__(self, most: int):
+        super().__init__()
+        self.most, self.spilled = most, 0
+
+    def keep(self, key, value):
+        if len(self) < self.most:
+            self[key] = value
+        else:
+            self.spilled += 1
+            if self.spilled > 4 * self.most:
+                self.clear()
+                self.spilled = 0
+        return value
 
 
 def released() -> None:

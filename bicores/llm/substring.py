@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bicores.llm.store import persisted
+from bicores.llm.store import bounded_batches, persisted, released
 
 UNITS = {
     "line": re.compile(r"[^\n]*\n+|[^\n]+"),
@@ -50,10 +50,12 @@ def span_rows(batches, unit: str, min_words: int):
                 yield pd.DataFrame(rows, columns=["doc", "text_key", "start", "end", "digest"]).astype({"doc": "Int64"})
                 rows = []
         yield pd.DataFrame(rows, columns=["doc", "text_key", "start", "end", "digest"]).astype({"doc": "Int64"})
+    released()
 
 
 def removed_spans(docs: DataFrame, unit: str = "sentence", min_words: int = MIN_WORDS, id_col="doc_id", text_col="text") -> DataFrame:
     """(doc, text_key, removed: [(start, end)] in order) of the documents that lose something."""
+    bounded_batches(docs.sparkSession)
     texts = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(text_col).alias("text_key"), F.col(text_col).alias("text")).where("text is not null")
     spans = persisted(texts.mapInPandas(lambda batches: span_rows(batches, unit, min_words), SPANS))
     rank = F.struct(F.coalesce("doc", F.lit(2**63 - 1)).alias("doc"), "start", "text_key")
