@@ -29,7 +29,7 @@ from bicores.llm.store import Kept, bounded_batches, persisted, released
 SHINGLE, BANDS, ROWS, SIMILAR = 5, 10, 3, 0.8
 DF_BITS = 16
 ADDED = ("class_id", "kept")
-#: Up to so many ids with candidates (8 bytes each) are broadcast to pick their texts from a scan; beyond it, texts are picked by a shuffled join.
+#: Up to so many ids with candidates, or ids that aren't alone in their class (16 bytes each), are broadcast so that texts needn't be shuffled; beyond it, they are.
 MOST_ENDS = 2_000_000
 TOKEN = re.compile(r"\w+")
 _M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -205,7 +205,9 @@ def classes(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col
 
 def dedup(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col="text") -> DataFrame:
     """docs with the class of each (its own id if alone) and whether it is the one that stays."""
-    found = classes(docs, similar, id_col, text_col).select(F.col("doc").alias("_class_doc"), F.col("class_id").alias("_class_id"))
+    found = persisted(classes(docs, similar, id_col, text_col).select(F.col("doc").alias("_class_doc"), F.col("class_id").alias("_class_id")))
+    if found.limit(MOST_ENDS + 1).count() <= MOST_ENDS:
+        found = F.broadcast(found)
     plain = docs.select(*[c for c in docs.columns if c not in ADDED])
     joined = plain.join(found, plain[id_col] == F.col("_class_doc"), "left").withColumn("class_id", F.coalesce(F.col("_class_id"), F.col(id_col).cast("long")))
     return joined.withColumn("kept", F.col("class_id").eqNullSafe(F.col(id_col).cast("long"))).drop("_class_doc", "_class_id")
