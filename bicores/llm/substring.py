@@ -64,27 +64,21 @@ def removed_spans(docs: DataFrame, unit: str = "sentence", min_words: int = MIN_
     return again.groupBy("doc", "text_key").agg(F.array_sort(F.collect_set(F.struct("start", "end"))).alias("removed"))
 
 
-def without(text: str | None, spans) -> str | None:
-    if text is None or spans is None or not len(spans):
-        return text
-    kept, at = [], 0
-    for span in spans:
-        kept.append(text[at : span["start"]])
-        at = span["end"]
-    return "".join(kept) + text[at:]
+def without(text, spans):
+    """What stands before, between and after the spans. Each piece is found by counting from the text's start, so the time is pieces times length."""
+    n = F.size(spans)
+    start = lambda i: F.when(i == 0, 0).otherwise(F.get(spans, i - 1)["end"])
+    end = lambda i: F.when(i == n, F.length(text)).otherwise(F.get(spans, i)["start"])
+    pieces = F.filter(F.transform(F.sequence(F.lit(0), n), lambda i: F.struct(start(i).alias("s"), end(i).alias("e"))), lambda p: p["s"] < p["e"])
+    return F.array_join(F.transform(pieces, lambda p: F.substring(text, p["s"] + 1, p["e"] - p["s"])), "")
 
 
 def dedup(docs: DataFrame, unit: str = "sentence", min_words: int = MIN_WORDS, id_col="doc_id", text_col="text") -> DataFrame:
     """docs with what is left of each text, and the removed spans of the original (null if none)."""
-
-    @F.pandas_udf("string")
-    def cut(texts: pd.Series, removed: pd.Series) -> pd.Series:
-        return pd.Series([without(t, r) for t, r in zip(texts, removed, strict=True)], dtype=object)
-
     spans = removed_spans(docs, unit, min_words, id_col, text_col).select(F.col("doc").alias("_span_doc"), F.col("text_key").alias("_span_key"), "removed")
     plain = docs.select(*[c for c in docs.columns if c != "removed"]).withColumn("_span_of", F.xxhash64(text_col))
     joined = plain.join(spans, F.col("_span_of").eqNullSafe(F.col("_span_key")) & F.col(id_col).eqNullSafe(F.col("_span_doc")), "left")
-    return joined.withColumn(text_col, F.when(F.col("removed").isNull(), F.col(text_col)).otherwise(cut(F.col(text_col), F.col("removed")))).drop("_span_of", "_span_doc", "_span_key")
+    return joined.withColumn(text_col, F.when(F.col("removed").isNull(), F.col(text_col)).otherwise(without(F.col(text_col), F.col("removed")))).drop("_span_of", "_span_doc", "_span_key")
 
 
 def op3_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
