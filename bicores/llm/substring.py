@@ -59,7 +59,8 @@ def removed_spans(docs: DataFrame, unit: str = "sentence", min_words: int = MIN_
     texts = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(text_col).alias("text_key"), F.col(text_col).alias("text")).where("text is not null")
     spans = persisted(texts.mapInPandas(lambda batches: span_rows(batches, unit, min_words), SPANS))
     rank = F.struct(F.coalesce("doc", F.lit(2**63 - 1)).alias("doc"), "start", "text_key")
-    firsts = spans.groupBy("digest").agg(F.min(rank).alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first")
+    # stored, so that the join shuffles both sides and Spark can split a common unit's occurrences
+    firsts = persisted(spans.groupBy("digest").agg(F.min(rank).alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first"))
     again = spans.join(firsts, "digest").where(rank != F.col("first"))
     return again.groupBy("doc", "text_key").agg(F.array_sort(F.collect_set(F.struct("start", "end"))).alias("removed"))
 
