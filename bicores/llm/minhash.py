@@ -5,8 +5,9 @@ document frequency. Frequencies are counted over all documents in hashed buckets
 Each of 30 samples picks a shingle by gamma draws that depend on the shingle and the sample alone; documents that agree on the three samples of any of ten bands are candidates. At similarity 0.8 one pair in
 1,300 shares no band.
 
-Texts with equal tokens form one class before anything else. In a band's bucket every class is compared with the bucket's first and with its predecessor, in a hashed order, never all with all;
-where a bucket still holds several components, a second pass compares anew under another order. Links of similarity 0.8 or more make components; the smallest id of each stays.
+Texts with equal tokens form one class before anything else. In a band's bucket every class is compared with the bucket's first and with its predecessor, in a hashed order; where a bucket still holds several
+components, a second pass compares anew under another order. A bucket of three or more that still isn't one component is then dealt out in blocks, and each pair of blocks compares all classes of different components
+that share no earlier band, so every pair that shares a band is compared or already joined. Links of similarity 0.8 or more make components; the smallest id of each stays.
 
 A text that is null or empty or blank links with nothing. Rows that repeat an id stand or fall together. A null id links with nothing and stays. Ties don't occur: ids are compared. An empty table gives an
 empty result. Very long texts are processed whole. Extra columns pass through, but for ADDED, which are set.
@@ -28,6 +29,8 @@ from bicores.llm.store import Kept, bounded_batches, persisted, released
 
 SHINGLE, BANDS, ROWS, SIMILAR = 5, 10, 3, 0.8
 DF_BITS = 16
+#: Buckets up to SLICE members are ordered whole. Blocks of the exact pass hold about BLOCK texts or BLOCK_CHARS characters at most, or one longer text.
+SLICE, BLOCK, BLOCK_CHARS = 2048, 1024, 4_000_000
 ADDED = ("class_id", "kept")
 #: Up to so many ids with candidates, or ids that aren't alone in their class (16 bytes each), are broadcast so that texts needn't be shuffled; beyond it, they are.
 MOST_ENDS = 2_000_000
@@ -145,10 +148,10 @@ def inverse_frequencies(texts: DataFrame) -> np.ndarray:
 def candidates(bands: DataFrame, round_: int) -> DataFrame:
     """(a, b), a < b: each member of a bucket with the bucket's first and with its predecessor, in the round's order. ``bands``: doc, part, band, key; buckets of one part are left out."""
     order = F.xxhash64("doc", F.lit(round_))
-    firsts = bands.groupBy("band", "key").agg(F.min(F.struct(order.alias("o"), "doc")).alias("first"), F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("band", "key", F.col("first.doc").alias("first"))
+    firsts = bands.groupBy("band", "key").agg(F.min(F.struct(order.alias("o"), "doc")).alias("first"), F.min("part").alias("low"), F.max("part").alias("high"), F.ceil(F.count("*") / SLICE).alias("slices")).where("low <> high").select("band", "key", F.col("first.doc").alias("first"), "slices")
     shared = bands.join(firsts, ["band", "key"])
     # a very large bucket is ordered in slices, so that no task sorts all of it
-    slices = Window.partitionBy("band", "key", F.pmod(F.xxhash64("doc", F.lit(-1 - round_)), F.lit(64))).orderBy(order)
+    slices = Window.partitionBy("band", "key", F.pmod(F.xxhash64("doc", F.lit(-1 - round_)), F.col("slices"))).orderBy(order)
     near = shared.withColumn("previous", F.lag("doc").over(slices)).select("doc", F.explode(F.array("first", "previous")).alias("other"))
     return near.where("other is not null and other <> doc").select(F.least("doc", "other").alias("a"), F.greatest("doc", "other").alias("b")).distinct()
 
@@ -166,6 +169,61 @@ def verified(pairs: DataFrame, texts: DataFrame, idf, similar: float) -> DataFra
     return two.where(of("text_a", "text_b") >= similar).select("a", "b")
 
 
+def block_links(group: pd.DataFrame, idf: np.ndarray, similar: float) -> pd.DataFrame:
+    """Links (a, b) of one pair of blocks that join its components: classes of one component, or that share an earlier band, aren't compared."""
+    band, low, high = int(group["band"].iloc[0]), group["low"].iloc[0], group["high"].iloc[0]
+    left = np.flatnonzero(group["block"] == low)
+    right = left if low == high else np.flatnonzero(group["block"] == high)
+    docs, found = group["doc"].to_numpy(), []
+    label = pd.factorize(group["part"])[0]
+    if len(left) and len(right) and label.any():
+        earlier = np.stack(group["keys"].to_numpy())[:, :band]
+        parsed = [weights(t, idf) for t in group["text"]]
+        n = np.array([len(s) for s, _ in parsed])
+        starts, w = np.cumsum(n) - n, np.concatenate([x for _, x in parsed])
+        totals = np.array([x.sum() for _, x in parsed])
+        codes = np.unique(np.concatenate([s for s, _ in parsed]), return_inverse=True)[1]
+        own = np.zeros(codes.max() + 1 if len(codes) else 0)
+        for i in left:
+            least_total, most_total = np.minimum(totals[i], totals[right]), np.maximum(totals[i], totals[right])
+            open_ = (label[right] != label[i]) & (least_total >= (similar - 1e-9) * most_total) & ~(earlier[right] == earlier[i]).any(axis=1)
+            others = right[open_ & (right > i)] if low == high else right[open_]
+            if not len(others) or not n[i]:
+                continue
+            others = others[n[others] > 0]
+            mine = codes[starts[i] : starts[i] + n[i]]
+            own[mine] = w[starts[i] : starts[i] + n[i]]
+            for k in range(0, len(others), 128):
+                some = others[k : k + 128]
+                at = np.cumsum(n[some]) - n[some]
+                where = np.repeat(starts[some] - at, n[some]) + np.arange(n[some].sum())
+                least = np.add.reduceat(np.minimum(own[codes[where]], w[where]), at)
+                for j in some[least >= (similar - 1e-9) * (totals[i] + totals[some] - least)]:
+                    if label[j] != label[i] and similarity(parsed[i], parsed[j]) >= similar:
+                        found.append((min(docs[i], docs[j]), max(docs[i], docs[j])))
+                        label[label == label[j]] = label[i]
+            own[mine] = 0
+        released()
+    return pd.DataFrame(found, columns=["a", "b"]).astype("int64")
+
+
+def remaining(bands: DataFrame, texts: DataFrame, idf, similar: float, least: int) -> DataFrame:
+    """Links between components of buckets of ``least`` members or more, all with all in pairs of blocks. ``bands``: doc, part, band, key."""
+    many = bands.groupBy("band", "key").agg(F.count("*").alias("n"), F.min("part").alias("first"), F.max("part").alias("last")).where((F.col("n") >= least) & (F.col("first") != F.col("last")))
+    crowded = persisted(bands.join(many.select("band", "key", "n"), ["band", "key"]))
+    ends = persisted(crowded.select("doc").distinct())
+    few = ends.limit(MOST_ENDS + 1).count() <= MOST_ENDS
+    held = persisted(texts.join(F.broadcast(ends) if few else ends, "doc", "left_semi"))
+    keys = crowded.groupBy("doc").agg(F.array(*[F.coalesce(F.min(F.when(F.col("band") == t, F.col("key"))), F.col("doc")) for t in range(BANDS)]).alias("keys"))
+    long = held.groupBy("doc").agg(F.sum(F.length("text")).alias("chars"))
+    sized = crowded.join(long, "doc")
+    blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("chars") / BLOCK_CHARS)).cast("int")
+    dealt = sized.join(sized.groupBy("band", "key").agg(blocks.alias("blocks")), ["band", "key"]).withColumn("block", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
+    met = dealt.withColumn("mate", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("doc", "part", "band", "key", "block", F.least("block", "mate").alias("low"), F.greatest("block", "mate").alias("high"))
+    whole = met.join(keys, "doc").join(held, "doc")
+    return whole.groupBy("band", "key", "low", "high").applyInPandas(lambda g: block_links(g, idf.value, similar), "a long, b long")
+
+
 def classes(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col="text", rounds: int = 2) -> DataFrame:
     """(doc, class_id) of the ids that are not alone, the smallest id of their class included."""
     spark = docs.sparkSession
@@ -200,6 +258,10 @@ def classes(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col
         parts = components(links)
     if parts is None:
         parts = components(links)
+    labelled = bands.join(parts.select(F.col("id").alias("doc"), "component"), "doc", "left").withColumn("part", F.coalesce("component", "doc")).drop("component")
+    last = persisted(remaining(labelled, texts, idf, similar, 3 if compared is not None else 2))
+    if not last.isEmpty():
+        parts = components(links.unionByName(last))
     return parts.select(F.col("id").alias("doc"), F.col("component").alias("class_id"))
 
 

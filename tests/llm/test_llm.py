@@ -163,6 +163,25 @@ def test_minhash_matches_brute_force(docs, texts, odd, empty):
     assert len(rows) == len(ODD) and all(r["kept"] for r in rows) and minhash.dedup(empty).count() == 0
 
 
+def test_minhash_in_a_templated_crowd(spark, monkeypatch):
+    rng = np.random.default_rng(4)
+    words = lambda n: [f"w{x}" for x in rng.integers(0, 10**9, n)]
+    template, rows = words(600), {}
+    for k in range(150):
+        own = words(20)
+        rows[k] = " ".join(template + own)
+        rows[1000 + k] = " ".join(template + own[:14] + words(6))
+    df = np.zeros(2**minhash.DF_BITS)
+    for t in rows.values():
+        df[np.unique(minhash.shingles(minhash.tokens(t)) >> np.uint64(64 - minhash.DF_BITS)).astype(int)] += 1
+    w = {i: minhash.weights(t, 1 + np.log(len(rows) + 1) - np.log(df + 1)) for i, t in rows.items()}
+    pairs = {(a, b) for a in rows for b in rows if a < b and minhash.similarity(w[a], w[b]) >= 0.8}
+    assert pairs == {(k, 1000 + k) for k in range(150)}
+    monkeypatch.setattr(minhash, "BLOCK", 64)  # several blocks a bucket
+    got = {r["doc_id"]: r["class_id"] for r in minhash.dedup(spark.createDataFrame(list(rows.items()), "doc_id long, text string")).collect()}
+    assert sum(got[b] == a for a, b in pairs) >= 149 and all(got[k] == k for k in range(150))
+
+
 def test_samples_estimate_weighted_jaccard():
     rng, errors = np.random.default_rng(1), []
     for _ in range(300):
