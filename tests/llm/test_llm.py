@@ -261,6 +261,14 @@ def test_attention_is_causal_and_scores_each_token_once():
     assert np.allclose(attention.block(net, x)[0][:, :-1], attention.block(net, y)[0][:, :-1])
 
 
+def test_every_target_sees_half_a_window():
+    x, keep = attention.windows(20, [np.arange(100) % 20])
+    place = np.tile(np.arange(attention.WINDOW), (len(x), 1))[keep]
+    assert (place >= np.minimum(np.arange(100), attention.WINDOW // 2)).all()
+    net = attention.init(20)
+    assert net["E"].shape[1] >= 24 and net["W1"].shape[1] >= 48
+
+
 def test_attention_gradients():
     rng = np.random.default_rng(0)
     net = {k: v.astype(float) for k, v in attention.init(12).items()}
