@@ -251,6 +251,19 @@ def test_language_model(spark, small, texts, odd, empty):
     assert lm.scores(empty).count() == 0
 
 
+def test_language_model_learns_from_long_texts(spark, monkeypatch):
+    rows = [(i, " ".join(["red green blue tea"] * 1_500)) for i in range(12)]
+    assert all(len(t) > lm.LONGEST for _, t in rows) and all(len(p) <= lm.LONGEST for p, _ in lm.passages(rows[0][1]))
+    assert "".join(p for p, _ in lm.passages(rows[0][1])) == rows[0][1]
+    monkeypatch.setattr(lm, "TRAINER_CHARS", 150_000)  # several trainers
+    seen = []
+    fit = lm.fitted_weight
+    monkeypatch.setattr(lm, "fitted_weight", lambda drawn, *a: seen.append((drawn.select("trainer").distinct().count(), fit(drawn, *a))) or seen[-1][1])
+    got = lm.scores(spark.createDataFrame(rows, "doc_id long, text string")).toPandas()
+    assert seen[0][0] > 1 and seen[0][1] > 0.5
+    assert (got["score"] / got["n_tokens"] > -0.3).all() and (got["score"] > got["base_score"]).all()
+
+
 def test_attention_is_causal_and_scores_each_token_once():
     net, rng = attention.init(20), np.random.default_rng(0)
     streams = [rng.integers(0, 20, n) for n in (1, 5, 32, 33, 90)]
