@@ -1,8 +1,8 @@
 """Embedding near-dedup: Euclidean p-stable hashing of normalised vectors in several tables, then exact cosines in double precision.
 
-A table's key is the row of floor((a.x + b) / w) over its random projections a. How many projections and tables there are follows from the number of vectors alone: projections, until chance leaves about TARGET
-vectors in a bucket; tables, until a pair at the least cosine is missed with probability MISS at most. Equal vectors are one class with a multiplicity. A bucket
-is dealt out in blocks of at most BLOCK vectors, and each pair of blocks is one matrix product; a linked pair counts only in the first table whose bucket it shares, and a group returns sums per vector and
+A table's key is the row of floor((a.x + b) / w) over its random projections a. How many projections and tables there are follows from the number of vectors alone: a pair at the least cosine is missed with
+probability MISS at most, and of all such plans the one of the least work is taken. Equal vectors are one class with a multiplicity. A bucket
+is dealt out in blocks of at most about BLOCK vectors, and each pair of blocks is one matrix product; a linked pair counts only in the first table whose bucket it shares, and a task returns sums per vector and
 a spanning forest, never its pairs. Components come from the forests.
 
 Vectors that are null, empty or zero, or hold null or non-finite components, link with nothing; so do rows without id. Vectors of different length don't link. Rows that repeat an id are one vector, of several ones that
@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 from bicores.llm.components import components
 from bicores.llm.store import persisted
 
-COSINE, WIDTH, TARGET, MISS, BLOCK = 0.9, 2.5, 600, 0.001, 2048
+COSINE, WIDTH, MISS, BLOCK, ROW_COST = 0.9, 2.5, 0.001, 2048, 1000
+BUCKET = ["part", "key", "low", "high"]
 
 
 def chance(distance: float, width: float = WIDTH) -> float:
@@ -33,10 +34,14 @@ def chance(distance: float, width: float = WIDTH) -> float:
 
 
 def plan(n: int, cosine: float = COSINE) -> tuple[int, int]:
-    """(projections a table, tables) for n vectors."""
+    """(projections a table, tables) for n vectors: those of the least work, at ROW_COST products of vectors for each row of a table and one for each two vectors that chance brings together."""
     near, far = chance(math.sqrt(2 - 2 * cosine)), chance(math.sqrt(2))
-    k = max(1, round(math.log(max(n, 1) / TARGET) / -math.log(far))) if n > TARGET else 1
-    return k, math.ceil(math.log(MISS) / math.log1p(-(near**k)))
+
+    def tables(k: int) -> int:
+        return math.ceil(math.log(MISS) / math.log1p(-(near**k)))
+
+    k = min(range(1, 64), key=lambda k: tables(k) * (ROW_COST + n * far**k / 2))
+    return k, tables(k)
 
 
 @functools.cache
@@ -95,31 +100,65 @@ def forest(i: np.ndarray, j: np.ndarray, n: int) -> np.ndarray:
         label = new
 
 
-def block_links(group: pd.DataFrame, kind: str, k: int, tables: int, cosine: float) -> pd.DataFrame:
-    """Of one pair of blocks: (id, add, other) — how many vectors each links newly, and the forest."""
-    table, low, high = int(group["part"].iloc[0]), group["low"].iloc[0], group["high"].iloc[0]
-    left = group[group["block"] == low]
-    right = left if low == high else group[group["block"] == high]
-    empty = pd.DataFrame({"id": [], "add": [], "other": []}).astype("int64")
-    if not len(left) or not len(right):
-        return empty
-    x, y = unit(left["vec"].tolist(), kind), unit(right["vec"].tolist(), kind)
-    linked = x @ y.T >= cosine
-    if low == high:
-        linked = np.triu(linked, 1)
-    i, j = np.nonzero(linked)
-    if table and len(i):
-        a, b = keys(x, k, tables)[:, :table], keys(y, k, tables)[:, :table]
-        new = np.ones(len(i), bool)
-        for t in range(table):
-            new &= a[i, t] != b[j, t]
-        i, j = i[new], j[new]
+def whole_groups(batches, by: list[str]):
+    """Batches of rows sorted by ``by``, cut anew so that no group stands in two; a batch has as many rows as it came with, and one group more at most."""
+    held: list[pd.DataFrame] = []
+    for batch in batches:
+        if not len(batch):
+            continue
+        if held and (batch[by].iloc[-1] == held[-1][by].iloc[-1]).all():
+            held.append(batch)
+            continue
+        keys = batch[by].to_numpy()
+        last = int(np.flatnonzero((keys != keys[-1]).any(axis=1))[-1]) + 1 if (keys != keys[-1]).any() else 0
+        if held or last:
+            yield pd.concat([*held, batch.iloc[:last]], ignore_index=True)
+        held = [batch.iloc[last:]]
+    if held:
+        yield pd.concat(held, ignore_index=True)
+
+
+def linked_rows(batches, kind: str, k: int, tables: int, cosine: float):
+    """Of many pairs of blocks: (id, add, other) — how many vectors each links newly, and the forest."""
+    for batch in whole_groups(batches, BUCKET):
+        for _, rows in batch.groupby(batch["vec"].map(len), sort=False):
+            yield block_links(rows, kind, k, tables, cosine)
+
+
+def block_links(rows: pd.DataFrame, kind: str, k: int, tables: int, cosine: float) -> pd.DataFrame:
+    """rows: sorted by BUCKET and block, of vectors of one length."""
+    bucket, block = rows[BUCKET].to_numpy(), rows["block"].to_numpy()
+    starts = np.flatnonzero(np.append(True, (bucket[1:] != bucket[:-1]).any(axis=1)))
+    x, lefts, rights = unit(rows["vec"].tolist(), kind), [], []
+    for a, b in zip(starts, np.append(starts[1:], len(rows)), strict=True):
+        low, high = bucket[a, 2:]
+        if low == high:
+            i, j = np.nonzero(np.triu(x[a:b] @ x[a:b].T >= cosine, 1))
+            j += a
+        else:
+            m = a + int(np.searchsorted(block[a:b], high))
+            i, j = np.nonzero(x[a:m] @ x[m:b].T >= cosine)
+            j += m
+        lefts.append(i + a)
+        rights.append(j)
+    i, j = np.concatenate(lefts), np.concatenate(rights)
+    part = bucket[:, 0]
+    if len(i) and part.any():
+        # a pair that shares an earlier table's bucket has been counted there
+        seen = np.unique(np.concatenate((i, j)))
+        hashed = keys(x[seen], k, tables)
+        left, right = np.searchsorted(seen, i), np.searchsorted(seen, j)
+        for t in range(int(part.max())):
+            new = (part[i] <= t) | (hashed[left, t] != hashed[right, t])
+            i, j, left, right = i[new], j[new], left[new], right[new]
     if not len(i):
-        return empty
-    ids = np.concatenate((left["id"].to_numpy(), right["id"].to_numpy()))
-    times = np.concatenate((left["times"].to_numpy(), right["times"].to_numpy()))
-    j = j if low == high else j + len(left)
-    add = np.bincount(i, times[j], len(ids)) + np.bincount(j, times[i], len(ids))
+        return pd.DataFrame({"id": [], "add": [], "other": []}).astype("int64")
+    # the rows of a vertex in several buckets are one node
+    ids, node = np.unique(rows["id"].to_numpy(), return_inverse=True)
+    times, i, j = rows["times"].to_numpy(), node[i], node[j]
+    of = np.zeros(len(ids), np.int64)
+    of[node] = times
+    add = np.bincount(i, of[j], len(ids)) + np.bincount(j, of[i], len(ids))
     root, seen = forest(i, j, len(ids)), np.flatnonzero(add)
     return pd.DataFrame({"id": ids[seen], "add": add[seen].astype(np.int64), "other": ids[root[seen]]})
 
@@ -138,7 +177,9 @@ def links(vectors: DataFrame, id_col="vec_id", vec_col="embedding", cosine: floa
     sizes = cells.groupBy("part", "key").agg(F.count("*").alias("n")).where("n > 1").select("part", "key", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
     dealt = cells.join(sizes, ["part", "key"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     met = dealt.withColumn("mate", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("id", "part", "key", "block", F.least("block", "mate").alias("low"), F.greatest("block", "mate").alias("high"))
-    found = persisted(met.join(heads.select("id", "times", "vec"), "id").groupBy("part", "key", "low", "high").applyInPandas(lambda g: block_links(g, kind, k, tables, cosine), "id long, add long, other long"))
+    # many buckets are small, so a task reads them in turn from sorted rows instead of one group at a time
+    sorted_rows = met.join(heads.select("id", "times", "vec"), "id").repartition(*BUCKET).sortWithinPartitions(*BUCKET, "block")
+    found = persisted(sorted_rows.mapInPandas(lambda b: linked_rows(b, kind, k, tables, cosine), "id long, add long, other long"))
     counts = found.groupBy("id").agg(F.sum("add").alias("far"))
     reach = components(found.select(F.col("id").alias("a"), F.col("other").alias("b")).unionByName(member.select(F.col("vec_id").alias("a"), F.col("id").alias("b"))))
     per = member.join(counts, "id", "left").select("vec_id", (F.coalesce("far", F.lit(0)) + F.col("times") - 1).alias("n"))
