@@ -98,19 +98,38 @@ def step_mixed_pruned(g: Bipartite, pu: DataFrame, pv: DataFrame, schedule: str
     return new_u, one(new_u if schedule == "alternate" else pu, pv, "v", "u")
 
 
-def step_mixed_enumerate(g: Bipartite, pu: DataFrame, pv: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """The same profiles by trying pairs: for each slot every value up to the largest neighbour degree, counted against all neighbours. Kept as the measured naive form; refuses large inputs."""
+def candidate_range(profiles: DataFrame, most: DataFrame) -> DataFrame:
+    """(id, i, old, most): a row for every slot, with its old value and the largest neighbour degree."""
+    return profiles.select("id", F.posexplode("prof").alias("i", "old")).join(most, "id").select("id", (F.col("i") + 1).alias("i"), "old", "most")
+
+
+def step_mixed_enumerate(g: Bipartite, pu: DataFrame, pv: DataFrame, prune: bool = False) -> tuple[DataFrame, DataFrame]:
+    """The same profiles by trying pairs: for each slot every value up to the largest neighbour degree, counted against all neighbours. Kept as the measured naive form; refuses large inputs.
+
+    prune: a slot tries values between its successor's new value and its own old one, so slots go from the last to the first, in as many passes as there are slots from the end; where both meet, nothing is tried."""
     work = with_degrees(g).agg(F.sum(F.col("du").cast("long") * F.col("dv"))).first()[0] or 0
     if work > CANDIDATE_CAP:
         raise ValueError(f"{work} candidate rows are too many for the enumerating step")
 
     def one(profiles, old, own, other):
-        stats = old.select("id", F.size("prof").alias("slots"))
         near = g.edges.join(profiles.select(F.col("id").alias(other), "prof"), other).select(F.col(own).alias("id"), "prof")
-        most = near.groupBy("id").agg(F.max(F.size("prof")).alias("most"))
-        tries = stats.join(most, "id").select("id", F.explode(F.sequence(F.lit(1), F.col("slots"))).alias("i"), "most").select("id", "i", F.explode(F.sequence(F.lit(1), F.col("most"))).alias("j"))
-        met = tries.join(near, "id").groupBy("id", "i", "j").agg(F.count_if(native.profile_covers("prof", F.col("j"), F.col("i"))).alias("n"))
-        best = met.where("n >= i").groupBy("id", "i").agg(F.max("j").alias("j"))
-        return best.groupBy("id").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "j"))), lambda p: p["j"]).alias("prof"))
+        slots = candidate_range(old, near.groupBy("id").agg(F.max(F.size("prof")).alias("most")))
+        if not prune:
+            tries = slots.select("id", "i", F.explode(F.sequence(F.lit(1), F.col("most"))).alias("j"))
+            met = tries.join(near, "id").groupBy("id", "i", "j").agg(F.count_if(native.profile_covers("prof", F.col("j"), F.col("i"))).alias("n"))
+            best = met.where("n >= i").groupBy("id", "i").agg(F.max("j").alias("j"))
+            return best.groupBy("id").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "j"))), lambda p: p["j"]).alias("prof"))
+        gathered = near.groupBy("id").agg(F.collect_list("prof").alias("profs")).join(old.withColumnRenamed("prof", "old"), "id")
+        start = F.struct(F.lit(0).alias("low"), F.array().cast("array<int>").alias("done"))
+
+        def slot(acc, i):
+            before = F.element_at("old", i)
+            covered = lambda j: F.size(F.filter("profs", lambda p: native.profile_covers(p, j, i))) >= i
+            # the range from the old value down, without its lower end: that one holds already
+            tried = F.filter(F.sequence(before, F.least(before, acc["low"] + 1), F.lit(-1)), covered)
+            now = F.when(acc["low"] == before, before).otherwise(F.coalesce(F.get(tried, 0), acc["low"])).cast("int")
+            return F.struct(now.alias("low"), F.concat(F.array(now), acc["done"]).alias("done"))
+
+        return gathered.select("id", F.aggregate(F.sequence(F.size("old"), F.lit(1), F.lit(-1)), start, slot, lambda acc: acc["done"]).alias("prof"))
 
     return one(pv, pu, "u", "v"), one(pu, pv, "v", "u")

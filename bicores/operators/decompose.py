@@ -1,6 +1,7 @@
 """Full core decomposition: drivers of rounds over tables, and the slot-local finish.
 
-All variants give the same profiles. ``folded`` is the default: slots are independent, so a slot whose live edges fit a task is settled there in one go, without further rounds; larger slots run as rounds over tables."""
+All variants give the same profiles. ``folded`` is the default: slots are independent, so slots whose live edges fit a task are settled there in one go, without further rounds: a task takes a run of neighbouring slots, reads its
+edges once and goes from the highest slot down, each pruned by the bounds of the one above. Larger slots run as rounds over tables, in batches of bounded size."""
 
 from __future__ import annotations
 
@@ -14,21 +15,25 @@ from pyspark.sql import functions as F
 from bicores.functions import native
 from bicores.operators import bounds, kernels
 from bicores.operators.graph import Bipartite, joined_sides, swap
-from bicores.state import cut
+from bicores.state import cut, stored
 
 #: Live edges of a slot up to which one task settles it (two ints an edge, several times over).
 TASK_EDGES = 4_000_000
+#: Slot edges that a task's run of slots goes through at least, if there are as many, and at most; slot edges of a batch of large slots.
+RUN_LEAST, RUN_MOST, BATCH_MOST = 50_000, 50_000_000, 2_000_000_000
 MAX_ROUNDS = 10_000
 
 
 @dataclass(frozen=True)
 class Result:
-    """u_beta: (id, alpha, beta) for every slot of U; v_beta: the same for V's folded profile; rounds: table rounds run, the last one without change included (0: slot-local)."""
+    """u_beta: (id, alpha, beta) for every slot of U; v_beta: the same for V's folded profile; rounds: table rounds run, the last one without change included (0: slot-local); trace: see the driver;
+    moves: (round, side, id) of profiles that changed, for block rounds."""
 
     u_beta: DataFrame
     v_beta: DataFrame
     rounds: int = 0
     trace: DataFrame | None = None
+    moves: DataFrame | None = None
 
     @property
     def v_alpha(self) -> DataFrame:
@@ -58,12 +63,6 @@ def transposed(rows: DataFrame, slot: str, value: str) -> DataFrame:
     return runs.select("id", F.col(f"g.{slot}").cast("int").alias(slot), F.explode(F.sequence(F.col("g.lo").cast("int"), F.col("g.hi").cast("int"))).alias(value)).select("id", "alpha", "beta")
 
 
-def _numbered(group: pd.DataFrame):
-    u, us = pd.factorize(group["u"])
-    v, vs = pd.factorize(group["v"])
-    return u, v, us, vs
-
-
 def _slot_rows(alpha: int, us, vs, bu, bv) -> pd.DataFrame:
     def column(ids, before: int, after: int) -> pd.Series:
         kind = object if ids.dtype == object else "Int64"
@@ -72,17 +71,46 @@ def _slot_rows(alpha: int, us, vs, bu, bv) -> pd.DataFrame:
     return pd.DataFrame({"alpha": alpha, "u": column(us, 0, len(vs)), "v": column(vs, len(us), 0), "b": np.concatenate((bu, bv)).astype(np.int32)})
 
 
-def _settled(edges: DataFrame, method: str, schedule: str) -> DataFrame:
-    """(alpha, u, v, b): rows of U have no v, rows of V no u."""
-    types = dict(edges.dtypes)
+def slot_runs(by_degree: list[tuple[int, int]], low: int, parallel: int) -> list[tuple[int, int]]:
+    """Runs (first, last) of slots from ``low`` up, ascending, of about equal slot edges. by_degree: (degree, edges of U vertices of that degree), descending."""
+    top, edges = by_degree[0][0] if by_degree else 0, dict(by_degree)
+    live, total = {}, 0
+    for a in range(top, 0, -1):
+        total += edges.get(a, 0)
+        live[a] = total
+    most = min(RUN_MOST, max(RUN_LEAST, sum(live[a] for a in range(low, top + 1)) // (2 * parallel)))
+    runs, last, held = [], top, 0
+    for a in range(top, low - 1, -1):
+        held += live[a]
+        if held >= most or a == low:
+            runs.append((a, last))
+            last, held = a - 1, 0
+    return runs[::-1]
+
+
+def _settled(g: Bipartite, low: int, method: str, by_degree: list[tuple[int, int]], prune: bool = True) -> DataFrame:
+    """(alpha, u, v, b) of the slots from ``low`` up: rows of U have no v, rows of V no u. An edge goes once to each run that has a slot its U end reaches."""
+    types, spark = dict(g.edges.dtypes), g.spark
+    runs = slot_runs(by_degree, low, spark.sparkContext.defaultParallelism)
+    reached = [(d, sum(first <= d for first, _ in runs)) for d, _ in by_degree if d >= low]
 
     def settle(group: pd.DataFrame) -> pd.DataFrame:
-        a = int(group["alpha"].iloc[0])
-        u, v, us, vs = _numbered(group)
-        bu, bv = kernels.slot_peel(u, v, a) if method == "peel" else kernels.slot_fixpoint(u, v, a, alternate=schedule == "alternate")[:2]
-        return _slot_rows(a, us, vs, bu, bv)
-
-    return edges.groupBy("alpha").applyInPandas(settle, f"alpha int, u {types['u']}, v {types['v']}, b int")
+        first, last = runs[int(group["run"].iloc[0])]
+        u, us = pd.factorize(group["u"])
+        v, vs = pd.factorize(group["v"])
+        if method == "bounds":
+            return pd.concat([_slot_rows(a, us[at], vs[av], bu, bv) for a, at, bu, av, bv, _ in kernels.slot_run(u, v, first, last, prune)], ignore_index=True)
+        out, du = [], np.bincount(u)
+        for a in range(first, min(last, int(du.max())) + 1):
+            some = du[u] >= a
+            at, ui = np.unique(u[some], return_inverse=True)
+            av, vi = np.unique(v[some], return_inverse=True)
+            out.append(_slot_rows(a, us[at], vs[av], *kernels.slot_peel(ui, vi, a)))
+        return pd.concat(out, ignore_index=True)
+
+    du = g.edges.groupBy("u").agg(F.count("*").cast("int").alias("du")).join(F.broadcast(spark.createDataFrame(reached, "du int, runs int")), "du")
+    dealt = g.edges.join(du, "u").select("u", "v", F.explode(F.sequence(F.lit(0), F.col("runs") - 1)).alias("run"))
+    return dealt.groupBy("run").applyInPandas(settle, f"alpha int, u {types['u']}, v {types['v']}, b int")
 
 
 def live_edges(g: Bipartite) -> list[tuple[int, int]]:
@@ -91,9 +119,9 @@ def live_edges(g: Bipartite) -> list[tuple[int, int]]:
     return [(r["d"], r["m"]) for r in d.groupBy("d").agg(F.sum("d").alias("m")).orderBy(F.desc("d")).collect()]
 
 
-def first_local_slot(g: Bipartite, budget: int) -> tuple[int, int]:
+def first_local_slot(g: Bipartite, budget: int, by_degree: list[tuple[int, int]] | None = None) -> tuple[int, int]:
     """The smallest slot that one task can settle, and the largest slot there is."""
-    total, low, by_degree = 0, 1, live_edges(g)
+    total, low, by_degree = 0, 1, live_edges(g) if by_degree is None else by_degree
     for d, m in by_degree:
         total += m
         if total > budget:
@@ -102,32 +130,65 @@ def first_local_slot(g: Bipartite, budget: int) -> tuple[int, int]:
     return low, by_degree[0][0] if by_degree else 0
 
 
-def folded(g: Bipartite, layout: str = "local", schedule: str = "alternate", prune: bool = False, slot_batches: int = 1, init: tuple[DataFrame, DataFrame] | None = None, budget: int = TASK_EDGES, keep_trace: bool = False, max_rounds: int = MAX_ROUNDS) -> Result:
-    """Decomposition in the folded form. layout: 'local', or rounds over tables as 'long', 'hist' or 'array'; init: upper bounds (alpha, id, b) of both sides to start from.
+def _split(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+    u = rows.where("u is not null").select(F.col("u").alias("id"), "alpha", F.col("b").alias("beta"))
+    return u, rows.where("v is not null").select(F.col("v").alias("id"), "alpha", F.col("b").alias("beta"))
+
+
+def batches_of(by_degree: list[tuple[int, int]], low: int, high: int, most: int = BATCH_MOST) -> list[tuple[int, int]]:
+    """Batches (first, last) of slots within [low, high], ascending, of at most so many slot edges, or of one slot."""
+    edges = sorted(by_degree)
+    live, at = sum(m for _, m in edges), 0
+    out, first, held = [], low, 0
+    for a in range(1, high + 1):
+        while at < len(edges) and edges[at][0] < a:
+            live -= edges[at][1]
+            at += 1
+        if a < low:
+            continue
+        if held and held + live > most:
+            out.append((first, a - 1))
+            first, held = a, 0
+        held += live
+    return [*out, (first, high)] if high >= low else out
+
 
-    prune: in array rounds, slots go from high to low and a slot that its successor already reaches is copied."""
+def folded(g: Bipartite, layout: str = "local", schedule: str = "alternate", prune: bool = True, slot_batches: int = 1, init: tuple[DataFrame, DataFrame] | None = None, budget: int = TASK_EDGES, keep_trace: bool = False, max_rounds: int = MAX_ROUNDS) -> Result:
+    """Decomposition in the folded form. layout: 'local', or rounds over tables as 'long', 'hist' or 'array'; init: upper bounds (alpha, id, b) of both sides to start from ('long' and 'hist').
+
+    prune: range pruning. Slots go from high to low, and a slot whose bound its successor already reaches isn't computed: in local runs and in array rounds. Rounds over rows ('long', 'hist', and the large slots
+    beside local runs) compute all slots of a round at once, so there is nothing to prune by; they skip vertices without news instead."""
+    g = stored(g)
+    if layout == "array":
+        if init is not None:
+            raise ValueError("array rounds start from order 0")
+        return _array_rounds(g, schedule, prune, max_rounds, keep_trace)
     if layout == "local" and init is None and not keep_trace:
-        low, _ = first_local_slot(g, budget)
-        rows = cut(_settled(bounds.slot_edges(g, low), "bounds", schedule))
-        u = rows.where("u is not null").select(F.col("u").alias("id"), "alpha", F.col("b").alias("beta"))
-        v = rows.where("v is not null").select(F.col("v").alias("id"), "alpha", F.col("b").alias("beta"))
+        by_degree = live_edges(g)
+        low, _ = first_local_slot(g, budget, by_degree)
+        u, v = _split(cut(_settled(g, low, "bounds", by_degree, prune)))
         if low == 1:
             return Result(u, v)
-        head = _rounds(g, 1, low - 1, "hist", schedule, None, False, max_rounds)
+        head = _batched(g, batches_of(by_degree, 1, low - 1), "hist", schedule, max_rounds)
         return Result(u.unionByName(head.u_beta), v.unionByName(head.v_beta), head.rounds)
-    if layout == "array":
-        return _array_rounds(g, schedule, prune, max_rounds, keep_trace)
     layout = "hist" if layout == "local" else layout
     if slot_batches == 1:
         return _rounds(g, 1, None, layout, schedule, init, keep_trace, max_rounds)
+    if init is not None or keep_trace:
+        raise ValueError("batches of slots start from each other and keep no trace")
     _, top = first_local_slot(g, 0)
     step = max(1, -(-top // slot_batches))
+    return _batched(g, [(low, min(top, low + step - 1)) for low in range(1, top + 1, step)], layout, schedule, max_rounds)
+
+
+def _batched(g: Bipartite, batches: list[tuple[int, int]], layout: str, schedule: str, max_rounds: int) -> Result:
+    """Batches of slots one after the other. A later slot is nowhere above an earlier one, so the last slot of a batch bounds the next batch."""
     parts, before, rounds = [], None, 0
-    for low in range(1, top + 1, step):
-        found = _rounds(g, low, min(top, low + step - 1), layout, schedule, before, keep_trace, max_rounds)
-        # a later slot is nowhere above an earlier one, so the last slot of a batch bounds the next batch
-        last = lambda rows: rows.where(F.col("alpha") == low + step - 1).select(F.explode(F.sequence(F.lit(low + step), F.lit(low + 2 * step - 1))).alias("alpha"), "id", F.col("beta").alias("b"))  # noqa: B023, E731
-        before = (last(found.u_beta), last(found.v_beta))
+    for (low, high), after in zip(batches, [*batches[1:], None], strict=True):
+        found = _rounds(g, low, high, layout, schedule, before, False, max_rounds)
+        if after:
+            slots = F.explode(F.sequence(F.lit(after[0]), F.lit(after[1]))).alias("alpha")
+            before = tuple(rows.where(F.col("alpha") == high).select(slots, "id", F.col("beta").alias("b")) for rows in (found.u_beta, found.v_beta))
         parts.append(found)
         rounds = max(rounds, found.rounds)
     u, v = parts[0].u_beta, parts[0].v_beta
@@ -136,6 +197,10 @@ def folded(g: Bipartite, layout: str = "local", schedule: str = "alternate", pru
     return Result(u, v, rounds)
 
 
+def _unsettled(max_rounds: int) -> RuntimeError:
+    return RuntimeError(f"bounds did not settle in {max_rounds} rounds")
+
+
 def _rounds(g, low, high, layout, schedule, init, keep_trace, max_rounds) -> Result:
     """Rounds over (alpha, id, b) tables. After the first round only slots of vertices with a changed neighbour are computed again; a round is one stored table and one count of changes."""
     edges = cut(bounds.slot_edges(g, low, high))
@@ -159,7 +224,9 @@ def _rounds(g, low, high, layout, schedule, init, keep_trace, max_rounds) -> Res
         return cut(both.select("alpha", "id", now.alias("b"), (now < F.col("b")).alias("changed")))
 
     moved = 1
-    while moved and number < max_rounds:
+    while moved:
+        if number == max_rounds:
+            raise _unsettled(max_rounds)
         number += 1
         first = number == 1
         new_u = merged(su, bounds.top_step(edges if first else hit(sv, "u", "v"), sv, layout))
@@ -182,55 +249,103 @@ def _trace(rounds) -> DataFrame:
     return out
 
 
-def _array_rounds(g: Bipartite, schedule: str, prune: bool, max_rounds: int, keep_trace: bool) -> Result:
-    """Rounds over profile arrays: V's message is cut to the slots that U has."""
-    su, sv = bounds.init_folded(g)
-    pack = lambda s: cut(s.groupBy("id").agg(F.transform(F.array_sort(F.collect_list(F.struct("alpha", "b"))), lambda p: p["b"]).alias("prof")))
-    pu, pv = pack(su), pack(sv)
-    du = pu.select(F.col("id").alias("u"), F.size("prof").alias("du"))
+def _profile_rounds(edges: DataFrame, pu: DataFrame, pv: DataFrame, new_u, new_v, schedule: str, max_rounds: int, keep_trace: bool):
+    """Rounds over profile arrays (id, prof): a vertex that a neighbour's change reached gathers its neighbours' profiles and computes its own anew. edges: (u, v) and, as most, how many slots of V's profiles U reads (null: all).
 
-    def one(profiles, old, own, other, op):
-        sent = g.edges.join(profiles.select(F.col("id").alias(other), "prof"), other)
+    new_u, new_v: builders of the new profile from the columns profs and old."""
+    begun = lambda p: cut(p.select("id", "prof", F.col("prof").alias("old"), F.lit(True).alias("changed")))
+    pu, pv = begun(pu), begun(pv)
+    trace = [(0, pu, pv)] if keep_trace else []
+
+    def one(theirs, mine, own, other, build, first):
+        near = edges
+        if not first:
+            moved = theirs.where("changed").select(F.col("id").alias(other))
+            near = edges.join(edges.join(moved, other, "left_semi").select(own).distinct(), own, "left_semi")
+        sent = near.join(theirs.select(F.col("id").alias(other), "prof"), other)
         if own == "u":
-            sent = sent.join(du, "u").withColumn("prof", F.slice("prof", F.lit(1), F.col("du")))
-        rows = sent.groupBy(F.col(own).alias("id")).agg(F.collect_list("prof").alias("profs")).join(old.withColumnRenamed("prof", "old"), "id")
-        at = lambda i: F.transform(F.filter("profs", lambda p: F.size(p) >= i), lambda p: F.get(p, i - 1))
+            sent = sent.withColumn("prof", F.when(F.col("most").isNull(), F.col("prof")).otherwise(F.slice("prof", F.lit(1), F.coalesce("most", F.lit(1)))))
+        rows = sent.groupBy(F.col(own).alias("id")).agg(F.collect_list("prof").alias("profs"))
+        both = mine.select("id", F.col("prof").alias("old")).join(rows, "id", "left")
+        now = both.select("id", "old", F.when(F.col("profs").isNull(), F.col("old")).otherwise(build("profs", "old")).alias("prof"))
+        return cut(now.select("id", "prof", "old", (F.col("prof") != F.col("old")).alias("changed")))
+
+    number, moved = 0, 1
+    while moved:
+        if number == max_rounds:
+            raise _unsettled(max_rounds)
+        number += 1
+        nu = one(pv, pu, "u", "v", new_u, number == 1)
+        nv = one(nu if schedule == "alternate" else pu, pv, "v", "u", new_v, number == 1)
+        moved = nu.where("changed").count() + nv.where("changed").count()
+        pu, pv = nu, nv
+        if keep_trace:
+            trace.append((number, pu, pv))
+    return pu.select("id", "prof"), pv.select("id", "prof"), number, _trace([(n, *(_slots(p) for p in both)) for n, *both in trace]) if keep_trace else None
+
+
+def _slots(p: DataFrame) -> DataFrame:
+    pairs = p.select("id", F.posexplode(F.arrays_zip("prof", "old")).alias("i", "x"), "changed")
+    return pairs.select("id", (F.col("i") + 1).alias("alpha"), F.col("x.prof").alias("b"), ((F.col("x.prof") != F.col("x.old")) | (F.col("changed") & (F.col("x.old").isNull()))).alias("changed"))
+
+
+def _from_high(op, prune: bool):
+    """Builder of a profile from its last slot to its first; a slot whose old value its successor's new one reaches is copied if ``prune``. op: (profs, i) -> value of slot i."""
+
+    def build(profs, old):
         start = F.struct(F.lit(0).alias("low"), F.array().cast("array<int>").alias("done"))
 
         def slot(acc, i):
-            before = F.element_at("old", i)
-            now = F.least(op(at(i), i), before)
+            before = F.element_at(old, i)
+            now = F.least(op(F.col(profs), i), before)
             now = (F.when(acc["low"] == before, before).otherwise(now) if prune else now).cast("int")
             return F.struct(now.alias("low"), F.concat(F.array(now), acc["done"]).alias("done"))
 
-        new = F.aggregate(F.sequence(F.size("old"), F.lit(1), F.lit(-1)), start, slot, lambda acc: acc["done"])
-        return cut(rows.select("id", new.alias("prof"), (new != F.col("old")).alias("changed")))
+        return F.aggregate(F.sequence(F.size(old), F.lit(1), F.lit(-1)), start, slot, lambda acc: acc["done"])
 
-    number, moved = 0, 1
-    while moved and number < max_rounds:
-        number += 1
-        nu = one(pv, pu, "u", "v", native.kth_largest)
-        nv = one(nu if schedule == "alternate" else pu, pv, "v", "u", lambda xs, i: native.h_index(xs))
-        moved = nu.where("changed").count() + nv.where("changed").count()
-        pu, pv = nu.drop("changed"), nv.drop("changed")
+    return build
+
+
+def _array_rounds(g: Bipartite, schedule: str, prune: bool, max_rounds: int, keep_trace: bool) -> Result:
+    """The folded form over profile arrays: V's message is cut to the slots that U has."""
+    su, sv = bounds.init_folded(g)
+    pack = lambda s: s.groupBy("id").agg(F.transform(F.array_sort(F.collect_list(F.struct("alpha", "b"))), lambda p: p["b"]).alias("prof"))
+    edges = cut(g.edges.join(g.edges.groupBy("u").agg(F.count("*").cast("int").alias("most")), "u").select("u", "v", "most"))
+    at = lambda profs, i: F.transform(F.filter(profs, lambda p: F.size(p) >= i), lambda p: F.get(p, i - 1))
+    top = _from_high(lambda profs, i: native.kth_largest(at(profs, i), i), prune)
+    h = _from_high(lambda profs, i: native.h_index(at(profs, i)), prune)
+    pu, pv, number, trace = _profile_rounds(edges, pack(su), pack(sv), top, h, schedule, max_rounds, keep_trace)
     rows = lambda p: p.select("id", F.posexplode("prof").alias("i", "beta")).select("id", (F.col("i") + 1).alias("alpha"), "beta")
-    return Result(rows(pu), rows(pv), number)
+    return Result(rows(pu), rows(pv), number, trace)
+
+
+def mixed(g: Bipartite, schedule: str = "alternate", prune: bool = False, enumerate_: bool = False, max_rounds: int = MAX_ROUNDS, keep_trace: bool = False) -> Result:
+    """Decomposition in the mixed form: beta profiles for U, alpha profiles for V; V's folded profile follows by transposition. enumerate_: by trying values, between both bounds if ``prune``."""
+    g = stored(g)
+    if enumerate_:
+        pu, pv, number = _enumerated(g, prune, max_rounds)
+        trace = None
+    else:
+        build = _from_high(lambda profs, i: native.beta_op(i, profs), prune)
+        edges = cut(g.edges.select("u", "v", F.lit(None).cast("int").alias("most")))
+        pu, pv, number, trace = _profile_rounds(edges, *bounds.init_mixed(g), build, build, schedule, max_rounds, keep_trace)
+    rows = lambda p, slot, value: p.select("id", F.posexplode("prof").alias("i", value)).select("id", (F.col("i") + 1).cast("int").alias(slot), F.col(value).cast("int").alias(value))
+    v_alpha = rows(pv, "beta", "alpha")
+    return Result(rows(pu, "alpha", "beta"), transposed(v_alpha, "beta", "alpha"), number, trace)
 
 
-def mixed(g: Bipartite, schedule: str = "alternate", prune: bool = False, enumerate_: bool = False, max_rounds: int = MAX_ROUNDS) -> Result:
-    """Decomposition in the mixed form: beta profiles for U, alpha profiles for V; V's folded profile follows by transposition."""
-    step = (lambda pu, pv: bounds.step_mixed_enumerate(g, pu, pv)) if enumerate_ else (lambda pu, pv: bounds.step_mixed_pruned(g, pu, pv, schedule)) if prune else (lambda pu, pv: bounds.step_mixed(g, pu, pv, schedule))
+def _enumerated(g: Bipartite, prune: bool, max_rounds: int):
     pu, pv = (cut(p) for p in bounds.init_mixed(g))
     number, moved = 0, 1
-    while moved and number < max_rounds:
+    while moved:
+        if number == max_rounds:
+            raise _unsettled(max_rounds)
         number += 1
-        nu, nv = (cut(p) for p in step(pu, pv))
+        nu, nv = (cut(p) for p in bounds.step_mixed_enumerate(g, pu, pv, prune))
         differ = lambda new, old: new.join(old.withColumnRenamed("prof", "old"), "id").where("prof <> old").count()
         moved = differ(nu, pu) + differ(nv, pv)
         pu, pv = nu, nv
-    rows = lambda p, slot, value: p.select("id", F.posexplode("prof").alias("i", value)).select("id", (F.col("i") + 1).cast("int").alias(slot), F.col(value).cast("int").alias(value))
-    v_alpha = rows(pv, "beta", "alpha")
-    return Result(rows(pu, "alpha", "beta"), transposed(v_alpha, "beta", "alpha"), number)
+    return pu, pv, number
 
 
 def swapped_back(r: Result) -> Result:
@@ -241,26 +356,82 @@ def swapped_back(r: Result) -> Result:
 
 
 def full(g: Bipartite, orient: bool = True, **options) -> Result:
-    """Folded, pruned, slot-local where slots fit; turned to the side with the smaller sum of squared degrees."""
+    """Folded and range-pruned, slot-local where slots fit; turned to the side with the smaller sum of squared degrees."""
     from bicores.plans.optimizer import cheaper_side
 
+    g = stored(g)
     if orient and cheaper_side(g) == "V":
         return swapped_back(folded(swap(g), **options))
     return folded(g, **options)
 
 
-def run(g: Bipartite, framework: str = "vertex", variant: str = "full", schedule: str = "sync", blocks: DataFrame | None = None, n_blocks: int = 4) -> Result:
-    """The eight named variants: rounds of vertices or of blocks; base, prune, fold or full."""
-    if framework == "block":
-        from bicores.operators.blocks import block_rounds
+def run(g: Bipartite, framework: str = "vertex", variant: str = "full", schedule: str = "sync", blocks: DataFrame | None = None, n_blocks: int = 4, keep_trace: bool = False) -> Result:
+    """The eight named variants: rounds of vertices or of blocks; base, prune, fold or full. All four of a framework run in one layout (profile arrays), so that their times compare."""
+    from bicores.operators.blocks import VARIANTS, block_rounds
 
+    if variant not in VARIANTS:
+        raise ValueError(f"variant is one of {VARIANTS}")
+    if framework == "block":
         return block_rounds(g, blocks, variant, n_blocks)
     if variant in ("base", "prune"):
-        return mixed(g, schedule, prune=variant == "prune")
-    return folded(g, "array" if variant == "full" else "hist", schedule, prune=variant == "full")
+        return mixed(g, schedule, prune=variant == "prune", keep_trace=keep_trace)
+    return folded(g, "array", schedule, prune=variant == "full", keep_trace=keep_trace)
+
+
+def local(g: Bipartite, method: str = "bound", most: int = 5_000_000) -> dict[int, tuple]:
+    """Centralized run on the driver: for every slot its U vertices, their bounds, its V vertices and their bounds, as arrays of dense numbers. method: 'bound' or 'peel'. Refuses graphs of over ``most`` edges."""
+    from bicores.plans.measures import local_graph
+
+    u, v, *_ = local_graph(g, most)
+    if not len(u):
+        return {}
+    if method == "bound":
+        return {a: (x, bu, y, bv) for a, x, bu, y, bv, _ in kernels.slot_run(u, v, 1, len(v))}
+    out, du = {}, np.bincount(u)
+    for a in range(1, int(du.max()) + 1):
+        some = du[u] >= a
+        at, ui = np.unique(u[some], return_inverse=True)
+        av, vi = np.unique(v[some], return_inverse=True)
+        bu, bv = kernels.slot_peel(ui, vi, a)
+        out[a] = (at, bu, av, bv)
+    return out
 
 
-def peel(g: Bipartite) -> Result:
-    """Baseline by deletion, each slot in one task."""
-    rows = cut(_settled(bounds.slot_edges(g), "peel", "alternate"))
-    return Result(rows.where("u is not null").select(F.col("u").alias("id"), "alpha", F.col("b").alias("beta")), rows.where("v is not null").select(F.col("v").alias("id"), "alpha", F.col("b").alias("beta")))
+def peel(g: Bipartite, budget: int = TASK_EDGES) -> Result:
+    """Baseline by deletion: runs of slots in tasks; a slot of more edges than a task's budget is peeled by deletion waves over tables."""
+    g = stored(g)
+    by_degree = live_edges(g)
+    low, _ = first_local_slot(g, budget, by_degree)
+    u, v = _split(cut(_settled(g, low, "peel", by_degree)))
+    for a in range(1, low):
+        for side, rows in zip("uv", _peeled_slot(g, a), strict=True):
+            u, v = (u.unionByName(rows), v) if side == "u" else (u, v.unionByName(rows))
+    return Result(u, v)
+
+
+def _peeled_slot(g: Bipartite, a: int) -> tuple[DataFrame, DataFrame]:
+    """One slot's (id, alpha, beta) of both sides by deletion waves over edge tables: beta rises to the least degree of V that is left, and a vertex keeps the last one it survived."""
+    edges, b, seen = g.edges, 1, {"u": [], "v": []}
+    while True:
+        before, left = -1, 0
+        while left != before:
+            before = left
+            for end, least in (("u", a), ("v", b)):
+                kept = edges.groupBy(end).agg(F.count("*").alias("n")).where(F.col("n") >= least).select(end)
+                edges = edges.join(kept, end, "left_semi").select("u", "v")
+            edges = cut(edges)
+            left = edges.count()
+        if not left:
+            break
+        b = edges.groupBy("v").agg(F.count("*").alias("n")).agg(F.min("n")).first()[0]
+        for end in "uv":
+            seen[end].append(edges.select(F.col(end).alias("id"), F.lit(a).alias("alpha"), F.lit(int(b)).alias("beta")).distinct())
+        b += 1
+
+    def last(tables: list[DataFrame], end: str) -> DataFrame:
+        out = g.edges.select(F.col(end).alias("id"), F.lit(a).alias("alpha"), F.lit(0).alias("beta")).where("false")
+        for t in tables:
+            out = out.unionByName(t)
+        return out.groupBy("id", "alpha").agg(F.max("beta").alias("beta")).select("id", "alpha", "beta")
+
+    return cut(last(seen["u"], "u")), cut(last(seen["v"], "v"))

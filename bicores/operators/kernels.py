@@ -14,6 +14,12 @@ class Adjacency:
         self.deg = np.bincount(own, minlength=n)
         self.ptr = np.concatenate(([0], np.cumsum(self.deg)))
 
+    def limited(self, deg: np.ndarray) -> "Adjacency":
+        """The same rows, of which only the first ``deg`` neighbours count."""
+        out = object.__new__(Adjacency)
+        out.nbr, out.ptr, out.deg = self.nbr, self.ptr, deg
+        return out
+
     def of(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Neighbours of the vertices ``at``, their owner's position in ``at``, and where each owner starts."""
         n = self.deg[at]
@@ -86,6 +92,141 @@ def slot_fixpoint(u: np.ndarray, v: np.ndarray, a: int, upper_u=None, upper_v=No
     return bu, bv, rounds
 
 
+def settle_slot(au: Adjacency, av: Adjacency, a: int, bu: np.ndarray, bv: np.ndarray, low_u: np.ndarray, low_v: np.ndarray, active_u: np.ndarray, active_v: np.ndarray) -> tuple[int, int]:
+    """Settles bounds of one slot in place, from the active vertices on; vertices at their lower bound aren't computed. Rounds it took and vertices computed."""
+    rounds = work = 0
+    while len(active_u) or len(active_v):
+        rounds += 1
+        active_u = active_u[bu[active_u] > low_u[active_u]]
+        new_u = np.minimum(kth_of_neighbors(au, active_u, bv, np.full(len(active_u), a)), bu[active_u])
+        down_u = active_u[new_u < bu[active_u]]
+        bu[active_u] = new_u
+        active_v = np.union1d(active_v, touched(au, down_u, len(bv)))
+        active_v = active_v[bv[active_v] > low_v[active_v]]
+        new_v = np.minimum(h_of_neighbors(av, active_v, bu), bv[active_v])
+        down_v = active_v[new_v < bv[active_v]]
+        bv[active_v] = new_v
+        work += len(active_u) + len(active_v)
+        active_u, active_v = touched(av, down_v, len(bu)), np.empty(0, np.int64)
+    return rounds, work
+
+
+def by_degree(u: np.ndarray, v: np.ndarray, du: np.ndarray, nv: int) -> tuple[Adjacency, np.ndarray]:
+    """Neighbours of V with those of large degree first, so that a slot's are the first of each row; and the V ends of edges in the same order."""
+    order = np.argsort(-du[u], kind="stable")
+    return Adjacency(v[order], u[order], nv), v[order]
+
+
+def slot_run(u: np.ndarray, v: np.ndarray, low: int, high: int, prune: bool = True):
+    """Slots high to low of the folded form, settled one after the other: yields (slot, its U vertices, their bounds, its V vertices, their bounds, vertices computed).
+
+    u, v: all edges whose U end has ``low`` neighbours or more. With ``prune``, a slot's lower bounds are the settled bounds of the slot above, and a vertex that starts at its lower bound isn't computed."""
+    nu, nv = int(u.max()) + 1, int(v.max()) + 1
+    au = Adjacency(u, v, nu)
+    av, ends = by_degree(u, v, au.deg, nv)
+    edges_of = np.cumsum(np.bincount(au.deg, au.deg)[::-1])[::-1].astype(np.int64)  # edges of U vertices of a degree or more
+    low_u, low_v = np.zeros(nu, np.int64), np.zeros(nv, np.int64)
+    high = min(high, int(au.deg.max()))
+    for a in range(high, low - 1, -1):
+        bv = np.bincount(ends[: edges_of[a]], minlength=nv)
+        alive_u, alive_v = np.flatnonzero(au.deg >= a), np.flatnonzero(bv)
+        bu = np.zeros(nu, np.int64)
+        nbr, _, starts = au.of(alive_u)
+        bu[alive_u] = np.maximum.reduceat(bv[nbr], starts)
+        _, work = settle_slot(au, av.limited(bv.copy()), a, bu, bv, low_u, low_v, alive_u, alive_v)
+        if prune:
+            low_u, low_v = bu, bv
+        yield a, alive_u, bu[alive_u], alive_v, bv[alive_v], work
+
+
+def ragged(lengths: np.ndarray) -> np.ndarray:
+    """Where rows of these lengths start in one flat array."""
+    return np.cumsum(lengths) - lengths
+
+
+def conjugate(flat: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Transposed profiles: entry i of each holds how many of its slots are i at least."""
+    starts = ragged(lengths)
+    tops = flat[starts].astype(np.int64)
+    at, total = ragged(tops), int(tops.sum())
+    held = np.bincount(np.repeat(at, lengths) + flat - 1, minlength=total)
+    above = np.append(np.cumsum(held[::-1])[::-1], 0)
+    return above[:-1] - np.repeat(above[at + tops], tops), tops
+
+
+class Block:
+    """A block's part of the graph and the profiles it sees, with the local fixpoint of its own vertices while all others stay.
+
+    u, v: edge ends as numbers; fu, lu, fv, lv: profiles of U and V one after the other, and their lengths; own_u, own_v: whose bounds may fall. ``work`` counts slots computed, ``tried`` the values that an enumeration of
+    their ranges tries, from the largest neighbour degree, or from the old value down to the successor's new one with range pruning."""
+
+    def __init__(self, u, v, fu, lu, fv, lv, own_u, own_v):
+        self.u, self.v, self.own_u, self.own_v = u, v, own_u, own_v
+        self.fu, self.lu, self.fv, self.lv = fu.astype(np.int64), lu, fv.astype(np.int64), lv
+        self.su, self.sv = ragged(lu), ragged(lv)
+        self.au, self.av = Adjacency(u, v, len(lu)), Adjacency(v, u, len(lv))
+        self.rounds = self.work = self.tried = 0
+
+    def folded(self, active_u, active_v, prune: bool) -> None:
+        nu, nv = len(self.lu), len(self.lv)
+        low_u, low_v = np.zeros(nu, np.int64), np.zeros(nv, np.int64)
+        for a in range(int(max(self.lu.max(initial=0), self.lv.max(initial=0))), 0, -1):
+            alive_u, alive_v = self.lu >= a, self.lv >= a
+            bu, bv = np.zeros(nu, np.int64), np.zeros(nv, np.int64)
+            bu[alive_u], bv[alive_v] = self.fu[self.su[alive_u] + a - 1], self.fv[self.sv[alive_v] + a - 1]
+            # what isn't the block's own starts at its lower bound, so that it stays
+            floor_u, floor_v = (np.where(own, low if prune else 0, b) for own, low, b in ((self.own_u, low_u, bu), (self.own_v, low_v, bv)))
+            old_u, old_v = bu.copy(), bv.copy()
+            at_u, at_v = active_u[alive_u[active_u]], active_v[alive_v[active_v]]
+            rounds, work = settle_slot(self.au, self.av, a, bu, bv, floor_u, floor_v, at_u, at_v)
+            self.rounds, self.work = max(self.rounds, rounds), self.work + work
+            self._count(at_u, old_u, bu, low_u, prune)
+            self._count(at_v, old_v, bv, low_v, prune)
+            self.fu[self.su[alive_u] + a - 1], self.fv[self.sv[alive_v] + a - 1] = bu[alive_u], bv[alive_v]
+            low_u, low_v = bu, bv
+
+    def _count(self, at, old, new, low, prune: bool, top=None) -> None:
+        if prune:
+            self.tried += int((old[at] - new[at] + ((new[at] > low[at]) & (old[at] > low[at]))).sum())
+        else:
+            self.tried += int(((old if top is None else top)[at] - new[at] + 1).sum())
+
+    def mixed(self, active_u, active_v, prune: bool) -> None:
+        while len(active_u) or len(active_v):
+            self.rounds += 1
+            down_u = self._pass(self.au, active_u, self.fu, self.su, self.lu, *conjugate(self.fv, self.lv), self.lv, prune)
+            active_v = np.union1d(active_v, touched(self.au, down_u, len(self.lv)))
+            active_v = active_v[self.own_v[active_v]]
+            down_v = self._pass(self.av, active_v, self.fv, self.sv, self.lv, *conjugate(self.fu, self.lu), self.lu, prune)
+            active_u, active_v = touched(self.av, down_v, len(self.lu)), np.empty(0, np.int64)
+            active_u = active_u[self.own_u[active_u]]
+
+    def _pass(self, adj: Adjacency, active, flat, starts, lengths, theirs, reaches, their_degrees, prune: bool) -> np.ndarray:
+        """Slots of the active vertices from high to low; slot i is the i-th largest of neighbours' transposed slots i. The vertices whose profile fell."""
+        if not len(active):
+            return active
+        at, fell = ragged(reaches), np.zeros(len(lengths), bool)
+        low, top = np.zeros(len(lengths), np.int64), np.zeros(len(lengths), np.int64)
+        nbr, _, first = adj.of(active)
+        top[active] = np.maximum.reduceat(their_degrees[nbr], first)
+        for i in range(int(lengths[active].max()), 0, -1):
+            here = active[lengths[active] >= i]
+            old = np.zeros(len(lengths), np.int64)
+            old[here] = flat[starts[here] + i - 1]
+            some = here[old[here] > low[here]] if prune else here
+            values = np.zeros(len(their_degrees), np.int64)
+            has = reaches >= i
+            values[has] = theirs[at[has] + i - 1]
+            new = old.copy()
+            new[some] = np.minimum(kth_of_neighbors(adj, some, values, np.full(len(some), i)), old[some])
+            self.work += len(some)
+            self._count(some, old, new, low, prune, top)
+            fell[here] |= new[here] < old[here]
+            flat[starts[here] + i - 1] = new[here]
+            low[here] = new[here]
+        return np.flatnonzero(fell)
+
+
 def slot_peel(u: np.ndarray, v: np.ndarray, a: int):
     """The same values by deletion: b rises, vertices below their threshold go in waves, and each keeps the last b it survived."""
     nu, nv = int(u.max()) + 1, int(v.max()) + 1

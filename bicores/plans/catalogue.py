@@ -104,8 +104,49 @@ def corner_rows(r: decompose.Result) -> DataFrame:
     return plain(c.select("side", "id", "c.alpha", "c.beta"))
 
 
-def trace_of(g: Bipartite) -> DataFrame:
-    return cut(decompose.folded(g, "hist", "sync", keep_trace=True).trace)
+_TRACES: dict[tuple, DataFrame] = {}
+
+
+def add_traced(name: str, on: str, fn: Callable[[DataFrame, Bipartite], DataFrame], sql: str | None = None, variant: str | None = None) -> None:
+    """A query over the trace of a graph's synchronous rounds: of table rounds, or of a vertex variant. The trace is stored once a session and folder."""
+
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        key = (spark.sparkContext.applicationId, d, on, variant)
+        g = GRAPHS[on](spark, d)
+        if key not in _TRACES:
+            r = decompose.run(g, "vertex", variant, keep_trace=True) if variant else decompose.folded(g, "hist", "sync", keep_trace=True)
+            _TRACES[key] = cut(r.trace)
+        return fn(_TRACES[key], g)
+
+    QUERIES[f"{name}_{on}"] = query
+    if sql:
+        ORACLES[f"{name}_{on}"] = sql
+
+
+def to_alpha(g: Bipartite) -> DataFrame:
+    """Alpha profiles of V by transposing the arrays of its folded profiles."""
+    a = decompose.folded(g).arrays().where("side = 'V'")
+    slots = a.select("id", F.posexplode(native.beta_to_alpha("profile", F.element_at("profile", 1))).alias("i", "alpha"))
+    return plain(slots.select("id", "alpha", (F.col("i") + 1).alias("beta")))
+
+
+def to_beta(g: Bipartite) -> DataFrame:
+    """Folded profiles of V by transposing the arrays of its alpha profiles."""
+    a = decompose.folded(g).v_alpha.groupBy("id").agg(F.transform(F.array_sort(F.collect_list(F.struct("beta", "alpha"))), lambda p: p["alpha"]).alias("profile"))
+    slots = a.select("id", F.posexplode(native.alpha_to_beta("profile", F.element_at("profile", 1))).alias("i", "beta"))
+    return plain(slots.select("id", (F.col("i") + 1).alias("alpha"), "beta"))
+
+
+def tried(g: Bipartite) -> DataFrame:
+    """Values that the enumerating form tries a round, with and without range pruning."""
+    trace = cut(decompose.mixed(g, "sync", keep_trace=True).trace)
+    a, b = (measures.candidates_tried(trace, g, prune) for prune in (False, True))
+    return plain(a.select("round", "vertices", F.col("tried").alias("base")).join(b.select("round", F.col("tried").alias("pruned")), "round"))
+
+
+def block_traffic(g: Bipartite, n: int, variant: str = "full") -> DataFrame:
+    t = blocks.block_rounds(g, variant=variant, n_blocks=n).trace
+    return plain(t.groupBy("round").agg(F.sum("messages").alias("messages"), F.sum("pairs").alias("pairs"), F.sum("pairs_once").alias("pairs_once"), (8 * F.sum("pairs")).alias("bytes")))
 
 
 def member_probe(g: Bipartite) -> DataFrame:
@@ -129,11 +170,36 @@ def _register() -> None:
         add("order0_folded", g, lambda x: slots(*bounds.init_folded(x)), clean + "SELECT side, id, unnest(range(1, (CASE WHEN side = 'U' THEN d ELSE x END) + 1))::BIGINT AS alpha, (CASE WHEN side = 'U' THEN x ELSE d END)::BIGINT AS beta FROM s")
         add("order0_mixed", g, lambda x: mixed_rows(*bounds.init_mixed(x)), clean + "SELECT side, id, unnest(range(1, d + 1))::BIGINT AS slot, x::BIGINT AS bound FROM s")
         add("decomp_full", g, lambda x: profiles(decompose.full(x)), fix + oracles.PROFILES)
-        add("decomp_fold", g, lambda x: profiles(decompose.folded(x)), fix + oracles.PROFILES)
+        add("decomp_fold", g, lambda x: profiles(decompose.folded(x, prune=False)), fix + oracles.PROFILES)
+        for v in blocks.VARIANTS:
+            add(f"decomp_block_{v}", g, lambda x, v=v: profiles(blocks.block_rounds(x, variant=v)), fix + oracles.PROFILES)
+            # arrays of neighbours' profiles: the mixed forms take minutes where V has hundreds of neighbours
+            if g != "order_supp" or v in ("fold", "full"):
+                add(f"decomp_vertex_{v}", g, lambda x, v=v: profiles(decompose.run(x, "vertex", v)), fix + oracles.PROFILES)
+        for n in (2, 8, 16):
+            add(f"decomp_block_full_{n}", g, lambda x, n=n: profiles(blocks.block_rounds(x, n_blocks=n)), fix + oracles.PROFILES)
+            add(f"comm_block_full_{n}", g, lambda x, n=n: block_traffic(x, n))
+        add("decomp_hist", g, lambda x: profiles(decompose.folded(x, "hist")), fix + oracles.PROFILES)
+        add("decomp_batches", g, lambda x: profiles(decompose.folded(x, "hist", slot_batches=3)), fix + oracles.PROFILES)
+        add("decomp_warm", g, lambda x: profiles(warm(x)), fix + oracles.PROFILES)
+        add("beta_to_alpha", g, to_alpha, fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM va")
+        add("alpha_to_beta", g, to_beta, fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM vb")
+        first = sync + "SELECT 'U' AS side, u::VARCHAR AS id, a::BIGINT AS slot, bu::BIGINT AS bound FROM (SELECT DISTINCT u, a, bu FROM it WHERE r = 1) UNION ALL SELECT 'V', id::VARCHAR, b::BIGINT, max(a)::BIGINT FROM (SELECT v AS id, a, unnest(range(1, bv + 1)) AS b FROM (SELECT DISTINCT v, a, bv FROM it WHERE r = 1)) GROUP BY id, b"
+        add("order1_mixed", g, lambda x: mixed_rows(*bounds.step_mixed(x, *(cut(p) for p in bounds.init_mixed(x)))), first)
+        if g in (*SMALL, "cust_part_hi"):
+            for how, prune in (("enumerate", False), ("enumerate_prune", True)):
+                add(f"order1_{how}", g, lambda x, prune=prune: mixed_rows(*bounds.step_mixed_enumerate(x, *(cut(p) for p in bounds.init_mixed(x)), prune)), first)
+        add_traced("rounds", g, lambda t, x: plain(measures.rounds_of(t)), sync + "SELECT max(r) FILTER (WHERE changed AND r > 0)::BIGINT AS rounds_changed, max(r)::BIGINT AS rounds_total FROM it")
+        add_traced("trace", g, lambda t, x: plain(measures.changed_per_round(t)), sync + "SELECT r::BIGINT AS round, (count(DISTINCT (a, u)) FILTER (WHERE cu) + count(DISTINCT (a, v)) FILTER (WHERE cv))::BIGINT AS changed_slots FROM it WHERE r > 0 GROUP BY r")
+        conv = ", w AS (SELECT r, 'U' AS side, u::VARCHAR AS id, a, bu AS b FROM it UNION SELECT r, 'V', v::VARCHAR, a, bv FROM it), f AS (SELECT * FROM w WHERE r = (SELECT max(r) FROM it)), k AS (SELECT w.r, w.side, w.id, bool_and(w.b = f.b) AS done FROM w JOIN f USING (side, id, a) GROUP BY w.r, w.side, w.id) SELECT r::BIGINT AS round, count(*)::BIGINT AS vertices, count(*) FILTER (WHERE done)::BIGINT AS converged, round(count(*) FILTER (WHERE done) / count(*), 9)::DOUBLE AS rate FROM k GROUP BY r"
+        add_traced("conv_rate", g, lambda t, x: plain(measures.convergence(t).withColumn("rate", F.round("rate", 9))), sync + conv)
+        comm = ", d AS (SELECT 'U' AS side, u::VARCHAR AS id, any_value(du) AS d, any_value(du) AS s FROM ed GROUP BY u UNION ALL SELECT 'V', v::VARCHAR, any_value(dv), {0} FROM ed GROUP BY v), c AS (SELECT DISTINCT r, 'U' AS side, u::VARCHAR AS id FROM it WHERE cu AND r > 0 UNION SELECT DISTINCT r, 'V', v::VARCHAR FROM it WHERE cv AND r > 0) SELECT r::BIGINT AS round, sum(d)::BIGINT AS messages, sum(d * s)::BIGINT AS pairs, sum(s)::BIGINT AS pairs_once, 8 * sum(d * s)::BIGINT AS bytes FROM c JOIN d USING (side, id) GROUP BY r"
+        add_traced("comm_vertex_fold", g, lambda t, x: plain(measures.communication(t, x)), sync + comm.format("max(du)"))
+        # of a run in the mixed form where that is quick; the folded trace changes the same vertices in the same rounds
+        add_traced("comm_vertex_base", g, lambda t, x: plain(measures.communication(t, x, "mixed")), sync + comm.format("any_value(dv)"), None if g == "order_supp" else "base")
         add("peel_decomp", g, lambda x: profiles(decompose.peel(x)), (oracles.peel(e) if g in ("cust_part_hi", "page_link") else fix) + oracles.PROFILES)
         add("beta_v", g, lambda x: plain(decompose.folded(x).v_beta), fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM vb")
-        if g != "order_supp":  # millions of rows
-            add("alpha_u", g, lambda x: plain(decompose.folded(x).u_alpha), fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM ua")
+        add("alpha_u", g, lambda x: plain(decompose.folded(x).u_alpha), fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM ua")
         add("core_sizes", g, lambda x: plain(core_query.core_sizes(decompose.folded(x))), fix + ", sides AS (SELECT 'U' AS side, alpha, beta FROM ub UNION ALL SELECT 'V', alpha, beta FROM vb) SELECT side, alpha::BIGINT AS alpha, b::BIGINT AS beta, count(*)::BIGINT AS vertices FROM (SELECT side, alpha, unnest(range(1, beta + 1)) AS b FROM sides) GROUP BY ALL")
         add("max_diag", g, lambda x: plain(core_query.diagonal(decompose.folded(x))), fix + "SELECT coalesce(max(alpha), 0)::BIGINT AS k FROM ub WHERE beta >= alpha")
         add("corners", g, lambda x: corner_rows(decompose.folded(x)), fix + ", sides AS (SELECT 'U' AS side, * FROM ub UNION ALL SELECT 'V' AS side, * FROM vb) SELECT side, id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM (SELECT *, lead(beta, 1, 0) OVER (PARTITION BY side, id ORDER BY alpha) AS after FROM sides) WHERE after < beta") if g != "user_key" and g != "page_link" else add("corners", g, lambda x: corner_rows(decompose.folded(x)), fix + ", sides AS (SELECT 'U' AS side, id::VARCHAR AS id, alpha, beta FROM ub UNION ALL SELECT 'V' AS side, id::VARCHAR, alpha, beta FROM vb) SELECT side, id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM (SELECT *, lead(beta, 1, 0) OVER (PARTITION BY side, id ORDER BY alpha) AS after FROM sides) WHERE after < beta")
@@ -143,14 +209,12 @@ def _register() -> None:
         add("theorem6", g, unsorted_profiles, none.format("'' AS side, '' AS id"))
         add("theorem7", g, not_inverse, none.format("'' AS side, '' AS id"))
         add("exact_check", g, exact, none.format("'' AS side, '' AS id, 0::BIGINT AS alpha, 0::BIGINT AS beta"))
-        if g != "order_supp":
-            add("duality", g, duality, none.format("'' AS side, '' AS id, 0::BIGINT AS alpha, 0::BIGINT AS beta"))
+        add("duality", g, duality, none.format("'' AS side, '' AS id, 0::BIGINT AS alpha, 0::BIGINT AS beta"))
         add("order1_folded", g, lambda x: order_n(x, 1), sync + oracles.SLOTS.format(1)) if g in (*SMALL, "cust_part_hi") else None
         for a, b in ((2, 2), (3, 2), (5, 5)):
             found = oracles.core(e, a, b) + "SELECT u::VARCHAR AS u, v::VARCHAR AS v FROM core"
-            if g in ("cust_part_hi", "order_part", "page_link", "vec_dim"):
-                add(f"core_{a}_{b}", g, lambda x, a=a, b=b: plain(peel.core(x, a, b)), found)
-                add(f"core_from_profiles_{a}_{b}", g, lambda x, a=a, b=b: plain(core_query.from_profiles(x, decompose.folded(x), a, b)), found)
+            add(f"core_{a}_{b}", g, lambda x, a=a, b=b: plain(peel.core(x, a, b)), found)
+            add(f"core_from_profiles_{a}_{b}", g, lambda x, a=a, b=b: plain(core_query.from_profiles(x, decompose.folded(x), a, b)), found)
         for how, fn in (("segment", partitioners.segment), ("modulo", partitioners.modulo)):
             block = "n // least_cap" if how == "segment" else "n % 4"
             sql = clean + f", n AS (SELECT side, id, row_number() OVER (ORDER BY side, k) - 1 AS n FROM (SELECT 'U' AS side, u::VARCHAR AS id, dense_rank() OVER (ORDER BY u) AS k FROM e GROUP BY u UNION ALL SELECT 'V', v::VARCHAR, dense_rank() OVER (ORDER BY v) FROM e GROUP BY v)), c AS (SELECT ceil(count(*) / 4)::BIGINT AS least_cap FROM n) SELECT side, id, ({block})::BIGINT AS block FROM n, c"
@@ -165,25 +229,19 @@ def _register() -> None:
         add("order2_folded", g, lambda x: order_n(x, 2), sync + oracles.SLOTS.format(2))
         forms = {
             "mixed": lambda x: decompose.mixed(x), "mixed_prune": lambda x: decompose.mixed(x, prune=True), "alternate": lambda x: decompose.folded(x, "hist", "alternate"), "sync": lambda x: decompose.folded(x, "hist", "sync"),
-            "long": lambda x: decompose.folded(x, "long"), "hist": lambda x: decompose.folded(x, "hist"), "array": lambda x: decompose.folded(x, "array"), "array_prune": lambda x: decompose.folded(x, "array", prune=True),
-            "batches": lambda x: decompose.folded(x, "hist", slot_batches=3), "warm": warm, "budget": lambda x: decompose.folded(x, budget=900),
+            "long": lambda x: decompose.folded(x, "long"), "array": lambda x: decompose.folded(x, "array", prune=False), "array_prune": lambda x: decompose.folded(x, "array"),
+            "budget": lambda x: decompose.folded(x, budget=900), "peel_budget": lambda x: decompose.peel(x, budget=900),
         }
-        forms |= {f"block_{v}": lambda x, v=v: blocks.block_rounds(x, variant=v) for v in ("base", "prune", "fold", "full")}
-        forms |= {f"block_full_{n}": lambda x, n=n: blocks.block_rounds(x, n_blocks=n) for n in (2, 8, 16)}
         for how, fn in partitioners.STRATEGIES.items():
             forms[f"block_{how}"] = lambda x, fn=fn: blocks.block_rounds(x, fn(x, 4))
         for name, fn in forms.items():
             add(f"decomp_{name}", g, lambda x, fn=fn: profiles(fn(x)), fix + oracles.PROFILES)
         add("theorem2", g, rising, "SELECT 0::BIGINT AS round, '' AS side, '' AS id, 0::BIGINT AS slot, 0::BIGINT AS bound, 0::BIGINT AS before WHERE false")
-        add("rounds", g, lambda x: plain(measures.rounds_of(trace_of(x))), sync + "SELECT max(r) FILTER (WHERE changed AND r > 0)::BIGINT AS rounds_changed, max(r)::BIGINT AS rounds_total FROM it")
-        add("trace", g, lambda x: plain(measures.changed_per_round(trace_of(x))), sync + "SELECT r::BIGINT AS round, (count(DISTINCT (a, u)) FILTER (WHERE cu) + count(DISTINCT (a, v)) FILTER (WHERE cv))::BIGINT AS changed_slots FROM it WHERE r > 0 GROUP BY r")
-        conv = ", w AS (SELECT r, 'U' AS side, u::VARCHAR AS id, a, bu AS b FROM it UNION SELECT r, 'V', v::VARCHAR, a, bv FROM it), f AS (SELECT * FROM w WHERE r = (SELECT max(r) FROM it)), k AS (SELECT w.r, w.side, w.id, bool_and(w.b = f.b) AS done FROM w JOIN f USING (side, id, a) GROUP BY w.r, w.side, w.id) SELECT r::BIGINT AS round, count(*)::BIGINT AS vertices, count(*) FILTER (WHERE done)::BIGINT AS converged, round(count(*) FILTER (WHERE done) / count(*), 9)::DOUBLE AS rate FROM k GROUP BY r"
-        add("conv_rate", g, lambda x: plain(measures.convergence(trace_of(x)).withColumn("rate", F.round("rate", 9))), sync + conv)
-        comm = ", d AS (SELECT 'U' AS side, u::VARCHAR AS id, any_value(du) AS d, any_value(du) AS s FROM ed GROUP BY u UNION ALL SELECT 'V', v::VARCHAR, any_value(dv), max(du) FROM ed GROUP BY v), c AS (SELECT DISTINCT r, 'U' AS side, u::VARCHAR AS id FROM it WHERE cu AND r > 0 UNION SELECT DISTINCT r, 'V', v::VARCHAR FROM it WHERE cv AND r > 0) SELECT r::BIGINT AS round, sum(d)::BIGINT AS messages, sum(d * s)::BIGINT AS pairs, sum(s)::BIGINT AS pairs_once, 8 * sum(d * s)::BIGINT AS bytes FROM c JOIN d USING (side, id) GROUP BY r"
-        add("comm_vertex_fold", g, lambda x: plain(measures.communication(trace_of(x), x)), sync + comm)
+        add("candidates_tried", g, tried)
         for how in ("greedy", "min_cut"):
             add(f"part_{how}", g, lambda x, fn=partitioners.STRATEGIES[how]: plain(fn(x, 4)))
-        add("partition_quality", g, lambda x: plain(measures.partition_quality(x, partitioners.modulo(x, 4))))
+        numbered = f"WITH e AS (SELECT u, v FROM ({e}) WHERE u IS NOT NULL AND v IS NOT NULL), nu AS (SELECT u, row_number() OVER (ORDER BY u) - 1 AS n FROM e GROUP BY u), nv AS (SELECT v, (SELECT count(*) FROM nu) + row_number() OVER (ORDER BY v) - 1 AS n FROM e GROUP BY v), p AS (SELECT nu.n % 4 AS bu, nv.n % 4 AS bv FROM e JOIN nu USING (u) JOIN nv USING (v)), w AS (SELECT n % 4 AS block, count(*) AS vertices FROM (SELECT n FROM nu UNION ALL SELECT n FROM nv) GROUP BY 1), s AS (SELECT bu AS block, bu <> bv AS away FROM p UNION ALL SELECT bv, true FROM p WHERE bu <> bv) SELECT block::BIGINT AS block, any_value(vertices)::BIGINT AS vertices, count(away)::BIGINT AS edges, count(*) FILTER (WHERE away)::BIGINT AS crossing FROM w LEFT JOIN s USING (block) GROUP BY block"
+        add("partition_quality", g, lambda x: plain(measures.partition_quality(x, partitioners.modulo(x, 4))), numbered)
         add("straggler", g, lambda x: measures.straggler(blocks.block_rounds(x).trace))
     add("decomp_mixed_enumerate", "page_link", lambda x: profiles(decompose.mixed(x, enumerate_=True, schedule="sync")), oracles.fixpoint(SQL["page_link"]) + oracles.PROFILES)
     add("layers", "vec_dim", lambda x: measures.layers(x).groupBy("layer").agg(F.count("*").alias("vertices")).select(F.col("layer").cast("bigint").alias("layer"), "vertices"))

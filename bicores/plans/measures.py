@@ -6,7 +6,7 @@ import time
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from bicores.operators import kernels
@@ -44,6 +44,24 @@ def predicted(g: Bipartite) -> DataFrame:
     return s.agg(F.sum(d * d * x).alias("mixed_work"), F.sum(F.when(F.col("side") == "U", d * d).otherwise(d * x)).alias("folded_work"), F.sum("d").alias("messages"))
 
 
+def candidates_tried(trace: DataFrame, g: Bipartite, prune: bool) -> DataFrame:
+    """(round, vertices, tried): values that the enumerating form tries in each synchronous round, by vertices that a neighbour's change reached. Without pruning a slot tries from the largest neighbour degree down to its new
+    value; with it from its old value down to its successor's new one, which needs no trial, and nothing where both meet."""
+    key = dict(trace.dtypes)["id"]
+    text = lambda c: F.col(c).cast(key)
+    stats = degree_stats(g).select("side", F.col("id").cast(key).alias("id"), "max_nbr_d")
+    steps = Window.partitionBy("side", "id", "slot").orderBy("round")
+    slots = Window.partitionBy("round", "side", "id").orderBy("slot")
+    t = trace.withColumn("old", F.lag("bound").over(steps)).withColumn("low", F.coalesce(F.lead("bound").over(slots), F.lit(0))).where("round > 0")
+    moved = trace.where("changed and round > 0").select((F.col("round") + 1).alias("round"), "side", "id").distinct()
+    near = lambda own, other, side: moved.where(F.col("side") == side).join(g.edges.select(text(own).alias("to"), text(other).alias("id")), "id").select("round", F.lit("U" if side == "V" else "V").alias("side"), F.col("to").alias("id"))
+    reached = near("u", "v", "V").unionByName(near("v", "u", "U")).distinct()
+    active = t.where("round = 1").unionByName(t.where("round > 1").join(reached, ["round", "side", "id"], "left_semi"))
+    least = F.when(F.col("old") > F.col("low"), F.col("old") - F.col("bound") + (F.col("bound") > F.col("low")).cast("int")).otherwise(0)
+    tried = least if prune else F.col("max_nbr_d") - F.col("bound") + 1
+    return active.join(stats, ["side", "id"]).groupBy("round").agg(F.count_distinct("side", "id").alias("vertices"), F.sum(tried).cast("long").alias("tried"))
+
+
 def layers(g: Bipartite) -> DataFrame:
     """(side, id, layer): all vertices of the least current degree go at once, layer by layer."""
     edges, number, out = cut(g.edges.select("u", "v")), 0, None
@@ -79,6 +97,15 @@ def convergence(trace: DataFrame) -> DataFrame:
     return per.groupBy("round").agg(F.count("*").alias("vertices"), F.count_if("done").alias("converged"), (F.count_if("done") / F.count("*")).alias("rate"))
 
 
+def convergence_of_moves(moves: DataFrame, vertices: int, rounds: int) -> DataFrame:
+    """convergence of block rounds: a vertex is final after the last round in which its profile changed."""
+    last = moves.groupBy("side", "id").agg(F.max("round").alias("last"))
+    numbers = moves.sparkSession.range(rounds).select(F.col("id").cast("int").alias("round"))
+    late = numbers.join(last.groupBy("last").agg(F.count("*").alias("n")), F.col("last") > F.col("round"), "left").groupBy("round").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("open"))
+    done = F.lit(vertices) - F.col("open")
+    return late.select("round", F.lit(vertices).cast("long").alias("vertices"), done.alias("converged"), (done / F.lit(vertices)).alias("rate"))
+
+
 def communication(trace: DataFrame, g: Bipartite, form: str = "folded") -> DataFrame:
     """(round, messages, pairs, pairs_once, bytes): a changed vertex sends its whole profile to every neighbour; pairs_once counts a profile once per sender; 8 bytes a pair."""
     s = degree_stats(g).withColumn("id", F.col("id").cast("string"))

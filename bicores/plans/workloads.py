@@ -1,47 +1,59 @@
-"""Experiment runners: each returns a DataFrame with one row per setting. Times are of decompositions on this session; rounds and traffic are exact counts of the method."""
+"""Experiment runners: each returns a DataFrame with one row per setting. Times are of decompositions on this session; rounds, traffic and candidates are counted on the runs themselves."""
 
 from __future__ import annotations
 
+import json
+import os
+import subprocess
+import sys
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from bicores.operators import blocks, decompose, kernels, partitioners
+from bicores.operators import blocks, core_query, decompose, partitioners
 from bicores.operators.graph import Bipartite, sample_induced
 from bicores.plans import measures
 from bicores.plans.graphs import GRAPHS
+from bicores.state import cut, stored
 
-VARIANTS, FRAMEWORKS = ("base", "prune", "fold", "full"), ("vertex", "block")
-DEFAULT = ("part_supp", "cust_part_hi", "user_key", "page_link", "vec_dim")
+VARIANTS, FRAMEWORKS = blocks.VARIANTS, ("vertex", "block")
+DEFAULT = ("part_supp", "cust_part_hi", "user_key", "page_link", "word_doc")
 EXAMPLE = "1 2 3;1 2 4;2 3;2 3 4 5;4 5 6;5 6 7;5 7 8"
 
 
-def _timed(g: Bipartite, framework: str, variant: str) -> tuple[float, int]:
-    def once():
-        r = decompose.run(g, framework, variant)
-        return r.u_beta.count() + r.v_beta.count(), r.rounds
+def graph(spark: SparkSession, d: str, name: str) -> Bipartite:
+    return stored(GRAPHS[name](spark, d))
+
 
-    (_, rounds), seconds = measures.timed(once)
-    return seconds, rounds
+def measured(g: Bipartite, framework: str, variant: str, n_blocks: int = 4, placed: DataFrame | None = None) -> dict:
+    """Rounds, traffic and candidates of one run, and its seconds. Vertex rounds are run once for their time and once for their trace."""
 
+    def once():
+        r = decompose.run(g, framework, variant, blocks=placed, n_blocks=n_blocks)
+        return r, r.u_beta.count() + r.v_beta.count()
 
-def _traffic(g: Bipartite, framework: str, n_blocks: int = 4, block: np.ndarray | None = None) -> dict:
-    u, v, nu, nv = measures.local_graph(g)
-    block = np.arange(nu + nv) % n_blocks if block is None else block
-    return measures.simulated(u, v, nu, nv, framework, block)
+    (r, _), seconds = measures.timed(once)
+    out = {"seconds": seconds, "rounds": r.rounds}
+    if framework == "block":
+        total = r.trace.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("messages", "pairs", "pairs_once", "tried")], F.max("local_rounds").alias("most")).first()
+        return out | {"messages": total["messages"], "pairs": total["pairs"], "bytes": 8 * total["pairs"], "candidates": total["tried"], "max_local_rounds": total["most"]}
+    traced = decompose.run(g, framework, variant, keep_trace=True)
+    form = "mixed" if variant in ("base", "prune") else "folded"
+    sent = measures.communication(traced.trace, g, form).agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("messages", "pairs")]).first()
+    tried = measures.candidates_tried(traced.trace, g, variant in ("prune", "full")).agg(F.coalesce(F.sum("tried"), F.lit(0))).first()[0]
+    return out | {"messages": sent["messages"], "pairs": sent["pairs"], "bytes": 8 * sent["pairs"], "candidates": tried, "max_local_rounds": 1}
 
 
 def exp1_optimizations(spark: SparkSession, d: str, graphs=DEFAULT, frameworks=FRAMEWORKS, variants=VARIANTS) -> DataFrame:
-    """(graph, framework, variant, seconds, messages, pairs, bytes, candidates). Messages of prune equal base's, of full fold's; pairs differ by the form's slots."""
+    """(graph, framework, variant, seconds, messages, pairs, bytes, candidates)."""
     rows = []
     for name in graphs:
-        g = GRAPHS[name](spark, d)
-        tried = measures.candidates(g).first()["pairs"]
+        g = graph(spark, d, name)
         for f in frameworks:
-            traffic = _traffic(g, f)
             for v in variants:
-                seconds, _ = _timed(g, f, v)
-                pairs = traffic["pairs" if v in ("fold", "full") else "pairs_mixed"]
-                rows.append({"graph": name, "framework": f, "variant": v, "seconds": seconds, "messages": traffic["messages"], "pairs": pairs, "bytes": 8 * pairs, "candidates": int(tried)})
+                m = measured(g, f, v)
+                rows.append({"graph": name, "framework": f, "variant": v} | {k: m[k] for k in ("seconds", "messages", "pairs", "bytes", "candidates")})
     return measures.frame(spark, rows)
 
 
@@ -49,94 +61,96 @@ def exp2_rounds(spark: SparkSession, d: str, graphs=DEFAULT, frameworks=FRAMEWOR
     """(graph, framework, variant, rounds_changed, rounds_total), measured by running each variant."""
     rows = []
     for name in graphs:
+        g = graph(spark, d, name)
         for f in frameworks:
             for v in variants:
-                n = decompose.run(GRAPHS[name](spark, d), f, v).rounds
+                n = decompose.run(g, f, v).rounds
                 rows.append({"graph": name, "framework": f, "variant": v, "rounds_changed": n - 1, "rounds_total": n})
     return measures.frame(spark, rows)
 
 
-def exp3_convergence(spark: SparkSession, d: str, graphs=("page_link", "vec_dim")) -> DataFrame:
-    """(graph, round, vertices, converged, rate) of synchronous vertex rounds."""
-    from pyspark.sql import functions as F
-
+def exp3_convergence(spark: SparkSession, d: str, graphs=("page_link", "vec_dim"), frameworks=FRAMEWORKS) -> DataFrame:
+    """(graph, framework, round, vertices, converged, rate) of synchronous vertex rounds and of block rounds."""
     out = None
     for name in graphs:
-        t = decompose.folded(GRAPHS[name](spark, d), "hist", "sync", keep_trace=True).trace
-        one = measures.convergence(t).withColumn("graph", F.lit(name))
-        out = one if out is None else out.unionByName(one)
+        g = graph(spark, d, name)
+        for f in frameworks:
+            if f == "vertex":
+                one = measures.convergence(decompose.folded(g, "hist", "sync", keep_trace=True).trace)
+            else:
+                r = blocks.block_rounds(g)
+                s = measures.dataset_stats(g).first()
+                one = measures.convergence_of_moves(cut(r.moves), s["n_u"] + s["n_v"], r.rounds)
+            one = one.select(F.lit(name).alias("graph"), F.lit(f).alias("framework"), "round", "vertices", "converged", "rate")
+            out = one if out is None else out.unionByName(one)
     return out
 
 
-def exp4_workers(spark: SparkSession, d: str, graphs=("page_link",), workers=(1, 2, 4), n_blocks=(1, 2, 4, 8, 16)) -> DataFrame:
-    """(graph, workers, blocks, seconds, rounds, messages, bytes, max_local_rounds). Workers limit how many tasks of a stage run at once, through the number of partitions."""
-    rows, before = [], spark.conf.get("spark.sql.shuffle.partitions")
-    try:
-        for name in graphs:
-            g = GRAPHS[name](spark, d)
-            for w in workers:
-                spark.conf.set("spark.sql.shuffle.partitions", str(w))
-                for n in n_blocks:
-                    r, seconds = measures.timed(lambda n=n, g=g: blocks.block_rounds(g, n_blocks=n))
-                    t = _traffic(g, "block", n)
-                    most = max(x["most"] for x in measures.straggler(r.trace).collect())
-                    rows.append({"graph": name, "workers": w, "blocks": n, "seconds": seconds, "rounds": r.rounds, "messages": t["messages"], "bytes": t["bytes"], "max_local_rounds": int(most)})
-    finally:
-        spark.conf.set("spark.sql.shuffle.partitions", before)
+#: What a worker process of exp4 runs: arguments are the threads, the folder, and the settings as JSON.
+_WORKER = """
+import json, sys
+from pyspark.sql import SparkSession
+threads, d, settings = sys.argv[1], sys.argv[2], json.loads(sys.argv[3])
+spark = SparkSession.builder.master(f"local[{threads}]").config("spark.sql.shuffle.partitions", threads).config("spark.driver.memory", "2g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+spark.sparkContext.setLogLevel("OFF")
+from bicores.plans import workloads
+workloads.measured(workloads.graph(spark, d, settings[0][0]), "block", "full", 1)  # compiled and warm
+print("ROWS" + json.dumps([workloads.measured(workloads.graph(spark, d, g), f, "full", n) for g, f, n in settings]))
+"""
+
+
+def exp4_workers(spark: SparkSession, d: str, graphs=("page_link",), workers=(1, 2, 4), n_blocks=(1, 2, 4, 8, 16), frameworks=FRAMEWORKS) -> DataFrame:
+    """(graph, framework, workers, blocks, seconds, rounds, messages, bytes, max_local_rounds) of the full variants. Each number of workers is a process of its own with so many threads; vertex rounds have no blocks (0)."""
+    settings, rows = [(g, f, n) for g in graphs for f in frameworks for n in (n_blocks if f == "block" else (0,))], []
+    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+    env = {k: v for k, v in os.environ.items() if not k.startswith(("PYSPARK_GATEWAY", "_PYSPARK", "SPARK_ENV_LOADED"))} | {"PYTHONPATH": os.pathsep.join([root, os.environ.get("PYTHONPATH", "")])}
+    for w in workers:
+        done = subprocess.run([sys.executable, "-c", _WORKER, str(w), d, json.dumps(settings)], env=env, capture_output=True, text=True, check=False)
+        found = [x for x in done.stdout.splitlines() if x.startswith("ROWS")]
+        if not found:
+            raise RuntimeError(f"a worker process failed: {done.stderr[-2000:]}")
+        for (g, f, n), m in zip(settings, json.loads(found[-1][4:]), strict=True):
+            rows.append({"graph": g, "framework": f, "workers": w, "blocks": n} | {k: m[k] for k in ("seconds", "rounds", "messages", "bytes", "max_local_rounds")})
     return measures.frame(spark, rows)
 
 
-def exp5_cardinality(spark: SparkSession, d: str, graphs=("cust_part_hi",), pcts=(20, 40, 60, 80, 100)) -> DataFrame:
-    """(graph, pct, n_u, n_v, m, seconds, bytes) of induced samples."""
+def exp5_cardinality(spark: SparkSession, d: str, graphs=("cust_part_hi",), pcts=(20, 40, 60, 80, 100), frameworks=FRAMEWORKS) -> DataFrame:
+    """(graph, framework, pct, n_u, n_v, m, seconds, bytes) of induced samples, full variants."""
     rows = []
     for name in graphs:
+        whole = graph(spark, d, name)
         for p in pcts:
-            g = sample_induced(GRAPHS[name](spark, d), p)
+            g = stored(sample_induced(whole, p))
             s = measures.dataset_stats(g).first()
-            _, seconds = measures.timed(lambda g=g: decompose.full(g).profiles().count())
-            rows.append({"graph": name, "pct": p, "n_u": s["n_u"], "n_v": s["n_v"], "m": s["m"], "seconds": seconds, "bytes": _traffic(g, "vertex")["bytes"] if s["m"] else 0})
+            for f in frameworks:
+                m = measured(g, f, "full") if s["m"] else {"seconds": 0.0, "bytes": 0}
+                rows.append({"graph": name, "framework": f, "pct": p, "n_u": s["n_u"], "n_v": s["n_v"], "m": s["m"], "seconds": m["seconds"], "bytes": m["bytes"]})
     return measures.frame(spark, rows)
 
 
-def exp6_partitioners(spark: SparkSession, d: str, graphs=("vec_dim",), strategies=tuple(partitioners.STRATEGIES), n_blocks: int = 4) -> DataFrame:
+def exp6_partitioners(spark: SparkSession, d: str, graphs=("page_link", "vec_dim"), strategies=tuple(partitioners.STRATEGIES), n_blocks: int = 4) -> DataFrame:
     """(graph, strategy, seconds, bytes, crossing, imbalance, straggler) of block full."""
     rows = []
     for name in graphs:
-        g = GRAPHS[name](spark, d)
-        u, v, nu, nv = measures.local_graph(g)
-        p = g.edges.toPandas()
-        us, vs = np.unique(p["u"].to_numpy()), np.unique(p["v"].to_numpy())
+        g = graph(spark, d, name)
         for s in strategies:
-            placed = partitioners.STRATEGIES[s](g, n_blocks)
-            r, seconds = measures.timed(lambda g=g, placed=placed: blocks.block_rounds(g, placed))
-            of = {(x["side"], str(x["id"])): x["block"] for x in placed.collect()}
-            block = np.array([of["U", str(x)] for x in us] + [of["V", str(x)] for x in vs])
+            placed = cut(partitioners.STRATEGIES[s](g, n_blocks))
+            m = measured(g, "block", "full", placed=placed)
             q = measures.partition_quality(g, placed).collect()
-            sizes, most = [x["vertices"] for x in q], max(x["most"] for x in measures.straggler(r.trace).collect())
-            rows.append({"graph": name, "strategy": s, "seconds": seconds, "bytes": measures.simulated(u, v, nu, nv, "block", block)["bytes"], "crossing": sum(x["crossing"] for x in q) // 2, "imbalance": max(sizes) * n_blocks / sum(sizes), "straggler": int(most)})
+            sizes = [x["vertices"] for x in q]
+            rows.append({"graph": name, "strategy": s, "seconds": m["seconds"], "bytes": m["bytes"], "crossing": sum(x["crossing"] for x in q) // 2, "imbalance": max(sizes) * n_blocks / sum(sizes), "straggler": m["max_local_rounds"]})
     return measures.frame(spark, rows)
 
 
-def _local(u, v, method: str) -> dict:
-    du, out = np.bincount(u), {}
-    for a in range(1, int(du.max()) + 1):
-        keep = du[u] >= a
-        uu, ui = np.unique(u[keep], return_inverse=True)
-        vv, vi = np.unique(v[keep], return_inverse=True)
-        bu, bv = kernels.slot_peel(ui, vi, a) if method == "peel" else kernels.slot_fixpoint(ui, vi, a)[:2]
-        out[a] = (bu.sum(), bv.sum())
-    return out
-
-
 def exp7_centralized(spark: SparkSession, d: str, graphs=("cust_part_hi", "vec_dim")) -> DataFrame:
-    """(graph, method, seconds, peak_bytes, equal): bound method and peeling on one machine."""
+    """(graph, method, seconds, peak_bytes, equal): bound method and peeling on one machine; equal compares every slot of every profile."""
     rows = []
     for name in graphs:
-        u, v, *_ = measures.local_graph(GRAPHS[name](spark, d))
-        found = {}
+        g, found = graph(spark, d, name), {}
         for m in ("bound", "peel"):
-            (found[m], peak), seconds = measures.timed(lambda m=m, u=u, v=v: measures.peak_bytes(lambda: _local(u, v, m)))
-            rows.append({"graph": name, "method": m, "seconds": seconds, "peak_bytes": peak, "equal": found[m] == found["bound"]})
+            (found[m], peak), seconds = measures.timed(lambda m=m, g=g: measures.peak_bytes(lambda: decompose.local(g, m)))
+            same = found[m].keys() == found["bound"].keys() and all(np.array_equal(x, y) for a in found[m] for x, y in zip(found[m][a], found["bound"][a], strict=True))
+            rows.append({"graph": name, "method": m, "seconds": seconds, "peak_bytes": peak, "equal": same})
     return measures.frame(spark, rows)
 
 
@@ -150,13 +164,32 @@ def dataset_statistics(spark: SparkSession, d: str) -> DataFrame:
     return measures.frame(spark, [{"graph": k} | measures.dataset_stats(f(spark, d)).first().asDict() for k, f in GRAPHS.items()])
 
 
+def applications(spark: SparkSession, d: str, a: int = 5, b: int = 5) -> DataFrame:
+    """(application, grp, vertices, edges): customers of core(a, b) of cust_part_hi by market segment (recommendation to a cohesive group), and the users of the deepest diagonal core of user_key (a suspiciously dense group)."""
+    g = graph(spark, d, "cust_part_hi")
+    r = decompose.full(g)
+    held = core_query.from_profiles(g, r, a, b).join(spark.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("u"), F.col("c_mktsegment").alias("grp")), "u")
+    first = held.groupBy("grp").agg(F.count_distinct("u").alias("vertices"), F.count("*").alias("edges")).select(F.lit("cohesive customers").alias("application"), "grp", "vertices", "edges")
+    g = graph(spark, d, "user_key")
+    r = decompose.full(g)
+    k = core_query.diagonal(r).first()["k"] or 0
+    dense = core_query.from_profiles(g, r, max(k, 1), max(k, 1))
+    second = dense.agg(F.count_distinct("u").alias("vertices"), F.count("*").alias("edges")).select(F.lit("dense users").alias("application"), F.lit(str(k)).alias("grp"), "vertices", "edges")
+    return first.unionByName(second)
+
+
 QUERIES = {
     "exp1_page_link": lambda s, d: exp1_optimizations(s, d, ("page_link",)),
+    "exp1_vec_dim": lambda s, d: exp1_optimizations(s, d, ("vec_dim",)),
     "exp2_page_link": lambda s, d: exp2_rounds(s, d, ("page_link",)),
+    "exp2_vec_dim": lambda s, d: exp2_rounds(s, d, ("vec_dim",)),
     "exp3_page_link": lambda s, d: exp3_convergence(s, d, ("page_link",)),
-    "exp4_page_link": lambda s, d: exp4_workers(s, d, workers=(2,), n_blocks=(1, 4)),
+    "exp4_page_link": exp4_workers,
     "exp5_cust_part_hi": exp5_cardinality,
     "exp6_page_link": lambda s, d: exp6_partitioners(s, d, ("page_link",)),
+    "exp6_vec_dim": lambda s, d: exp6_partitioners(s, d, ("vec_dim",)),
     "exp7_vec_dim": lambda s, d: exp7_centralized(s, d, ("vec_dim",)),
+    "exp7_cust_part_hi": lambda s, d: exp7_centralized(s, d, ("cust_part_hi",)),
     "worked_example": lambda s, d: worked_example(s),
+    "applications": applications,
 }

@@ -21,3 +21,8 @@ def cut(df: DataFrame) -> DataFrame:
     """df, computed and stored; later plans start here."""
     checkpoint_folder(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def stored(g):
+    """The graph with its edge table computed once: scan, join and distinct don't run again for each use."""
+    return type(g)(cut(g.edges.select("u", "v")))
