@@ -2,12 +2,13 @@
 
 Tokens are lower-cased runs of word characters (of a text without any: what stands between white space); shingles are five tokens, or all of a shorter text. A shingle weighs its frequency times its inverse
 document frequency. Frequencies are counted over all documents in hashed buckets, so that the table stays small and the share of chance hits in it is the same at every size of the corpus.
-Each of 30 samples picks a shingle by gamma draws that depend on the shingle and the sample alone; documents that agree on the three samples of any of ten bands are candidates. At similarity 0.8 one pair in
-1,300 shares no band.
+Each of 30 samples picks a shingle by gamma draws that depend on the shingle and the sample alone; documents that agree on the three samples of any of ten bands, and on AGREE of all samples, are candidates. At similarity
+0.8 one pair in 1,300 shares no band, and one in 4,300 agrees on fewer samples; more similar pairs are missed more rarely still.
 
-Texts with equal tokens form one class before anything else. In a band's bucket every class is compared with the bucket's first and with its predecessor, in a hashed order; where a bucket still holds several
-components, a second pass compares anew under another order. A bucket of three or more that still isn't one component is then dealt out in blocks, and each pair of blocks compares all classes of different components
-that share no earlier band, so every pair that shares a band is compared or already joined. Links of similarity 0.8 or more make components; the smallest id of each stays.
+Texts with equal tokens form one class before anything else. In every bucket of a band, dealt out in blocks, the candidates' spanning forest of most agreeing samples is verified, and what links becomes one component. A second round
+does the same with one class of each component of a bucket. Where a bucket then still holds several components, the classes outside its largest component meet all its classes, block by block, and every candidate pair of
+different components is verified: as a list of pairs, or, where a pair of blocks has more than CROWD pairs a class, inside the pair of blocks. So every candidate pair is compared or already joined. Links of similarity 0.8 or more make
+components; the smallest id of each stays.
 
 A text that is null or empty or blank links with nothing. Rows that repeat an id stand or fall together. A null id links with nothing and stays. Ties don't occur: ids are compared. An empty table gives an
 empty result. Very long texts are processed whole. Extra columns pass through, but for ADDED, which are set.
@@ -21,16 +22,16 @@ import re
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bicores.llm.components import components
-from bicores.llm.store import Kept, bounded_batches, persisted, released
+from bicores.llm.store import Kept, bounded_batches, persisted, released, whole_groups
 
 SHINGLE, BANDS, ROWS, SIMILAR = 5, 10, 3, 0.8
 DF_BITS = 16
-#: Buckets up to SLICE members are ordered whole. Blocks of the exact pass hold about BLOCK texts or BLOCK_CHARS characters at most, or one longer text.
-SLICE, BLOCK, BLOCK_CHARS = 2048, 1024, 4_000_000
+#: Candidates agree on so many of all samples. Blocks hold about BLOCK classes or BLOCK_CHARS characters at most, or one longer text; a task verifies pairs in chunks of about CHUNK.
+AGREE, BLOCK, BLOCK_CHARS, CROWD, CHUNK = 16, 1024, 4_000_000, 8, 64
 ADDED = ("class_id", "kept")
 #: Up to so many ids with candidates, or ids that aren't alone in their class (16 bytes each), are broadcast so that texts needn't be shuffled; beyond it, they are.
 MOST_ENDS = 2_000_000
@@ -124,9 +125,10 @@ def signature_rows(batches, idf):
             if not words:
                 continue
             s, w = weights(text, idf)
-            bands = mixed((mixed(samples(s, w)).reshape(BANDS, ROWS) * np.array([1, 3, 5], np.uint64)).sum(axis=1, dtype=np.uint64))
-            rows.append((doc, xxhash.xxh3_128_digest(" ".join(words).encode()), bands.view(np.int64).tolist()))
-        yield pd.DataFrame(rows, columns=["doc", "same", "bands"])
+            drawn = mixed(samples(s, w))
+            bands = mixed((drawn.reshape(BANDS, ROWS) * np.array([1, 3, 5], np.uint64)).sum(axis=1, dtype=np.uint64))
+            rows.append((doc, xxhash.xxh3_128_digest(" ".join(words).encode()), bands.view(np.int64).tolist(), drawn.astype("<u4").tobytes(), len(text)))
+        yield pd.DataFrame(rows, columns=["doc", "same", "bands", "sig", "chars"])
     released()
 
 
@@ -145,83 +147,171 @@ def inverse_frequencies(texts: DataFrame) -> np.ndarray:
     return idf
 
 
-def candidates(bands: DataFrame, round_: int) -> DataFrame:
-    """(a, b), a < b: each member of a bucket with the bucket's first and with its predecessor, in the round's order. ``bands``: doc, part, band, key; buckets of one part are left out."""
+def signatures(column) -> np.ndarray:
+    return np.frombuffer(b"".join(column), "<u4").reshape(-1, BANDS * ROWS)
+
+
+def spanning(sig: np.ndarray, least: int) -> list[tuple[int, int]]:
+    """Edges of the spanning forest of most agreeing samples, among pairs that agree on ``least`` at least."""
+    n, edges, now = len(sig), [], 0
+    best, source, open_ = np.zeros(n, np.int64), np.zeros(n, np.int64), np.ones(n, bool)
+    for _ in range(n - 1):
+        open_[now] = False
+        agree = (sig == sig[now]).sum(axis=1)
+        nearer = open_ & (agree > best)
+        best[nearer], source[nearer] = agree[nearer], now
+        now = int(np.where(open_, best, -1).argmax())
+        if best[now] >= least:
+            edges.append((int(source[now]), now))
+    return edges
+
+
+def forest_rows(batches, least: int):
+    """Pairs (a, b) to verify of each block of a bucket: a spanning forest of its candidates."""
+    for batch in whole_groups(batches, ["band", "key", "block"]):
+        keys, docs, sig = batch[["band", "key", "block"]].to_numpy(), batch["doc"].to_numpy(), signatures(batch["sig"])
+        starts = np.flatnonzero(np.append(True, (keys[1:] != keys[:-1]).any(axis=1)))
+        sizes = np.diff(np.append(starts, len(batch)))
+        two = starts[sizes == 2]
+        two = two[(sig[two] == sig[two + 1]).sum(axis=1) >= least]
+        left, right = [two], [two + 1]
+        for at, n in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
+            if edges := spanning(sig[at : at + n], least):
+                e = np.array(edges) + at
+                left.append(e[:, 0])
+                right.append(e[:, 1])
+        x, y = docs[np.concatenate(left)], docs[np.concatenate(right)]
+        yield pd.DataFrame({"a": np.minimum(x, y), "b": np.maximum(x, y)}).drop_duplicates()
+
+
+def labelled(bands: DataFrame, parts: DataFrame | None) -> DataFrame:
+    """bands with the component of each class."""
+    if parts is None:
+        return bands.withColumn("part", F.col("doc"))
+    return bands.join(parts.select(F.col("id").alias("doc"), "component"), "doc", "left").withColumn("part", F.coalesce("component", "doc")).drop("component")
+
+
+def forest_pairs(bands: DataFrame, signed: DataFrame, round_: int) -> DataFrame:
+    """(a, b), a < b, of one round. bands: doc, part, band, key; one class of each component of a bucket takes part, in blocks, both by a hash that differs from round to round."""
     order = F.xxhash64("doc", F.lit(round_))
-    firsts = bands.groupBy("band", "key").agg(F.min(F.struct(order.alias("o"), "doc")).alias("first"), F.min("part").alias("low"), F.max("part").alias("high"), F.ceil(F.count("*") / SLICE).alias("slices")).where("low <> high").select("band", "key", F.col("first.doc").alias("first"), "slices")
-    shared = bands.join(firsts, ["band", "key"])
-    # a very large bucket is ordered in slices, so that no task sorts all of it
-    slices = Window.partitionBy("band", "key", F.pmod(F.xxhash64("doc", F.lit(-1 - round_)), F.col("slices"))).orderBy(order)
-    near = shared.withColumn("previous", F.lag("doc").over(slices)).select("doc", F.explode(F.array("first", "previous")).alias("other"))
-    return near.where("other is not null and other <> doc").select(F.least("doc", "other").alias("a"), F.greatest("doc", "other").alias("b")).distinct()
+    one = bands.groupBy("band", "key", "part").agg(F.min_by("doc", order).alias("doc"))
+    sizes = one.groupBy("band", "key").agg(F.count("*").alias("n")).where("n > 1")
+    dealt = one.join(sizes, ["band", "key"]).withColumn("block", F.pmod(F.xxhash64("doc", "band", F.lit(-1 - round_)), F.ceil(F.col("n") / BLOCK)).cast("int"))
+    rows = dealt.select("band", "key", "block", "doc").join(signed.select("doc", "sig"), "doc").repartition("band", "key", "block").sortWithinPartitions("band", "key", "block")
+    return rows.mapInPandas(lambda b: forest_rows(b, AGREE), "a long, b long").where("a <> b").distinct()
 
 
 def verified(pairs: DataFrame, texts: DataFrame, idf, similar: float) -> DataFrame:
-    """The pairs whose texts have a weighted Jaccard similarity of ``similar`` at least."""
-
-    @F.pandas_udf("double")
-    def of(left: pd.Series, right: pd.Series) -> pd.Series:
-        parsed = functools.lru_cache(32)(lambda t: weights(t, idf.value))
-        return pd.Series([similarity(parsed(a), parsed(b)) for a, b in zip(left, right, strict=True)], dtype="float64")
-
-    one = pairs.join(texts.select(F.col("doc").alias("a"), F.col("text").alias("text_a")), "a")
-    two = one.join(texts.select(F.col("doc").alias("b"), F.col("text").alias("text_b")), "b")
-    return two.where(of("text_a", "text_b") >= similar).select("a", "b")
-
-
-def block_links(group: pd.DataFrame, idf: np.ndarray, similar: float) -> pd.DataFrame:
-    """Links (a, b) of one pair of blocks that join its components: classes of one component, or that share an earlier band, aren't compared."""
-    band, low, high = int(group["band"].iloc[0]), group["low"].iloc[0], group["high"].iloc[0]
-    left = np.flatnonzero(group["block"] == low)
-    right = left if low == high else np.flatnonzero(group["block"] == high)
-    docs, found = group["doc"].to_numpy(), []
-    label = pd.factorize(group["part"])[0]
-    if len(left) and len(right) and label.any():
-        earlier = np.stack(group["keys"].to_numpy())[:, :band]
-        parsed = [weights(t, idf) for t in group["text"]]
-        n = np.array([len(s) for s, _ in parsed])
-        starts, w = np.cumsum(n) - n, np.concatenate([x for _, x in parsed])
-        totals = np.array([x.sum() for _, x in parsed])
-        codes = np.unique(np.concatenate([s for s, _ in parsed]), return_inverse=True)[1]
-        own = np.zeros(codes.max() + 1 if len(codes) else 0)
-        for i in left:
-            least_total, most_total = np.minimum(totals[i], totals[right]), np.maximum(totals[i], totals[right])
-            open_ = (label[right] != label[i]) & (least_total >= (similar - 1e-9) * most_total) & ~(earlier[right] == earlier[i]).any(axis=1)
-            others = right[open_ & (right > i)] if low == high else right[open_]
-            if not len(others) or not n[i]:
+    """The pairs whose texts have a weighted Jaccard similarity of ``similar`` at least. Pairs are dealt into chunks by their first end, the pairs of a common one into several; a text goes to each chunk once."""
+    total = pairs.count()
+    common = pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("parts"))
+    place = F.xxhash64("a", F.pmod(F.xxhash64("b"), F.col("parts")))
+    dealt = persisted(pairs.join(common, "a").select("a", "b", F.pmod(place, F.lit(1 + total // CHUNK)).alias("chunk")))
+    ends = [dealt.select(F.col("chunk").alias("to"), F.col(end).alias("doc")) for end in "ab"]
+    wanted = ends[0].unionByName(ends[1]).distinct().join(texts, "doc").select("to", "doc", "text")
+
+    def check(pairs: pd.DataFrame, held: pd.DataFrame) -> pd.DataFrame:
+        of: dict[int, list] = {}
+        for doc, text in zip(held["doc"], held["text"], strict=True):
+            of.setdefault(doc, []).append(weights(text, idf.value))
+        near = [max((similarity(x, y) for x in of.get(a, ()) for y in of.get(b, ())), default=0.0) >= similar for a, b in zip(pairs["a"], pairs["b"], strict=True)]
+        return pairs.loc[near, ["a", "b"]]
+
+    return dealt.groupBy("chunk").cogroup(wanted.groupBy("to")).applyInPandas(check, "a long, b long")
+
+
+def open_pairs(x: pd.DataFrame, y: pd.DataFrame, band: int, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """Candidate pairs of classes x outside the bucket's largest component and y, of different components; not those that share an earlier band, which meet there."""
+    sx, sy = signatures(x["sig"]), signatures(y["sig"])
+    agree, earlier = np.zeros((len(sx), len(sy)), np.uint8), np.zeros((len(sx), len(sy)), bool)
+    for t in range(BANDS):
+        whole = np.ones((len(sx), len(sy)), bool)
+        for r in range(t * ROWS, (t + 1) * ROWS):
+            same = sx[:, r, None] == sy[None, :, r]
+            agree += same
+            whole &= same
+        if t < band:
+            earlier |= whole
+    # two classes outside the largest component meet once
+    once = ~y["outside"].to_numpy().astype(bool)[None, :] | (x["doc"].to_numpy()[:, None] < y["doc"].to_numpy()[None, :])
+    return np.nonzero((agree >= least) & ~earlier & once & (x["part"].to_numpy()[:, None] != y["part"].to_numpy()[None, :]))
+
+
+PLACE = ["band", "key", "low", "high"]
+
+
+def open_rows(batches, least: int):
+    """Pairs (a, b) left to verify; or, with nulls there, the place of a pair of blocks that has too many to list."""
+    for batch in whole_groups(batches, PLACE):
+        keys = batch[PLACE].to_numpy()
+        starts = np.flatnonzero(np.append(True, (keys[1:] != keys[:-1]).any(axis=1)))
+        out = []
+        for at, end in zip(starts, np.append(starts[1:], len(batch)), strict=True):
+            group = batch.iloc[at:end]
+            first = group["first"].to_numpy().astype(bool)
+            x, y = group[first], group[~first]
+            if not len(x) or not len(y):
                 continue
-            others = others[n[others] > 0]
-            mine = codes[starts[i] : starts[i] + n[i]]
-            own[mine] = w[starts[i] : starts[i] + n[i]]
-            for k in range(0, len(others), 128):
-                some = others[k : k + 128]
-                at = np.cumsum(n[some]) - n[some]
-                where = np.repeat(starts[some] - at, n[some]) + np.arange(n[some].sum())
-                least = np.add.reduceat(np.minimum(own[codes[where]], w[where]), at)
-                for j in some[least >= (similar - 1e-9) * (totals[i] + totals[some] - least)]:
-                    if label[j] != label[i] and similarity(parsed[i], parsed[j]) >= similar:
-                        found.append((min(docs[i], docs[j]), max(docs[i], docs[j])))
-                        label[label == label[j]] = label[i]
-            own[mine] = 0
-        released()
+            i, j = open_pairs(x, y, int(keys[at, 0]), least)
+            if len(i) > CROWD * len(group):
+                out.append(pd.DataFrame({"a": [pd.NA], "b": [pd.NA]} | {k: [v] for k, v in zip(PLACE, keys[at], strict=True)}))
+            elif len(i):
+                a, b = x["doc"].to_numpy()[i], y["doc"].to_numpy()[j]
+                out.append(pd.DataFrame({"a": np.minimum(a, b), "b": np.maximum(a, b)} | dict.fromkeys(PLACE, 0)))
+        if out:
+            yield pd.concat(out, ignore_index=True).astype({"a": "Int64", "b": "Int64"} | dict.fromkeys(PLACE, "int64"))
+
+
+def crowd_links(group: pd.DataFrame, idf: np.ndarray, similar: float, least: int) -> pd.DataFrame:
+    """Links (a, b) of one pair of blocks that join its components; pairs that links found here have joined aren't compared."""
+    first = group["first"].to_numpy().astype(bool)
+    x, y = group[first].reset_index(drop=True), group[~first].reset_index(drop=True)
+    left, right = open_pairs(x, y, int(group["band"].iloc[0]), least)
+    names = np.concatenate((x["part"].to_numpy(), y["part"].to_numpy()))
+    label = np.unique(names, return_inverse=True)[1]
+    mine, theirs = [weights(t, idf) for t in x["text"]], [weights(t, idf) for t in y["text"]]
+    n = np.array([len(s) for s, _ in theirs])
+    starts, w = np.cumsum(n) - n, np.concatenate([v for _, v in theirs])
+    codes_of, codes = np.unique(np.concatenate([s for s, _ in theirs]), return_inverse=True)
+    sums, own, found = np.array([v.sum() for _, v in theirs]), np.zeros(len(codes_of)), []
+    cuts = np.searchsorted(left, np.arange(len(x) + 1))
+    for i, (s, v) in enumerate(mine):
+        others = right[cuts[i] : cuts[i + 1]]
+        others = others[label[len(x) + others] != label[i]]
+        total = v.sum()
+        others = others[np.minimum(total, sums[others]) >= (similar - 1e-9) * np.maximum(total, sums[others])]
+        if not len(others):
+            continue
+        at = np.searchsorted(codes_of, s).clip(max=len(codes_of) - 1)
+        hit = codes_of[at] == s
+        own[at[hit]] = v[hit]
+        for k in range(0, len(others), 128):
+            some = others[k : k + 128]
+            begin = np.cumsum(n[some]) - n[some]
+            where = np.repeat(starts[some] - begin, n[some]) + np.arange(n[some].sum())
+            least_w = np.add.reduceat(np.minimum(own[codes[where]], w[where]), begin)
+            for j in some[least_w >= (similar - 1e-9) * (total + sums[some] - least_w)]:
+                if label[len(x) + j] != label[i] and similarity(mine[i], theirs[j]) >= similar:
+                    a, b = int(x["doc"][i]), int(y["doc"][j])
+                    found.append((min(a, b), max(a, b)))
+                    label[label == label[len(x) + j]] = label[i]
+        own[at[hit]] = 0
+    released()
     return pd.DataFrame(found, columns=["a", "b"]).astype("int64")
 
 
-def remaining(bands: DataFrame, texts: DataFrame, idf, similar: float, least: int) -> DataFrame:
-    """Links between components of buckets of ``least`` members or more, all with all in pairs of blocks. ``bands``: doc, part, band, key."""
-    many = bands.groupBy("band", "key").agg(F.count("*").alias("n"), F.min("part").alias("first"), F.max("part").alias("last")).where((F.col("n") >= least) & (F.col("first") != F.col("last")))
-    crowded = persisted(bands.join(many.select("band", "key", "n"), ["band", "key"]))
-    ends = persisted(crowded.select("doc").distinct())
-    few = ends.limit(MOST_ENDS + 1).count() <= MOST_ENDS
-    held = persisted(texts.join(F.broadcast(ends) if few else ends, "doc", "left_semi"))
-    keys = crowded.groupBy("doc").agg(F.array(*[F.coalesce(F.min(F.when(F.col("band") == t, F.col("key"))), F.col("doc")) for t in range(BANDS)]).alias("keys"))
-    long = held.groupBy("doc").agg(F.sum(F.length("text")).alias("chars"))
-    sized = crowded.join(long, "doc")
-    blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("chars") / BLOCK_CHARS)).cast("int")
-    dealt = sized.join(sized.groupBy("band", "key").agg(blocks.alias("blocks")), ["band", "key"]).withColumn("block", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
-    met = dealt.withColumn("mate", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("doc", "part", "band", "key", "block", F.least("block", "mate").alias("low"), F.greatest("block", "mate").alias("high"))
-    whole = met.join(keys, "doc").join(held, "doc")
-    return whole.groupBy("band", "key", "low", "high").applyInPandas(lambda g: block_links(g, idf.value, similar), "a long, b long")
+def left_open(bands: DataFrame, signed: DataFrame) -> DataFrame:
+    """Rows of buckets that hold several components, dealt for open_rows: by pairs of blocks of the classes outside the largest component (first) and of all classes."""
+    per = bands.groupBy("band", "key", "part").agg(F.count("*").alias("n"))
+    many = per.groupBy("band", "key").agg(F.count("*").alias("parts"), F.max_by("part", F.struct("n", "part")).alias("largest")).where("parts > 1").drop("parts")
+    rows = persisted(bands.join(many, ["band", "key"]).withColumn("outside", F.col("part") != F.col("largest")).drop("largest").join(signed.select("doc", "sig", "chars"), "doc"))
+    blocks = lambda which: F.ceil(F.greatest(F.count_if(which) / BLOCK, F.sum(F.when(which, F.col("chars")).otherwise(0)) / BLOCK_CHARS)).cast("int")
+    dealt = rows.join(rows.groupBy("band", "key").agg(blocks(F.col("outside")).alias("lows"), blocks(F.lit(True)).alias("highs")), ["band", "key"]).drop("chars")
+    block = lambda n, seed: F.pmod(F.xxhash64("doc", "band", F.lit(seed)), n).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    x = dealt.where("outside").withColumn("low", block(F.col("lows"), 1)).withColumn("high", every(F.col("highs"))).withColumn("first", F.lit(True))
+    y = dealt.withColumn("high", block(F.col("highs"), 2)).withColumn("low", every(F.col("lows"))).withColumn("first", F.lit(False))
+    return x.unionByName(y).drop("lows", "highs")
 
 
 def classes(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col="text", rounds: int = 2) -> DataFrame:
@@ -230,38 +320,50 @@ def classes(docs: DataFrame, similar: float = SIMILAR, id_col="doc_id", text_col
     bounded_batches(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).where("doc is not null and text is not null")
     idf = spark.sparkContext.broadcast(inverse_frequencies(texts))
-    signed = persisted(texts.mapInPandas(lambda b: signature_rows(b, idf.value), "doc long, same binary, bands array<long>"))
+    signed = persisted(texts.mapInPandas(lambda b: signature_rows(b, idf.value), "doc long, same binary, bands array<long>, sig binary, chars long"))
     heads = persisted(signed.groupBy("same").agg(F.min("doc").alias("head"), F.max("doc").alias("last")))
     equal = signed.select("doc", "same").join(heads.where("last > head"), "same").where("doc <> head").select(F.col("doc").alias("a"), F.col("head").alias("b"))
     heads_only = signed.join(heads.select("same", "head"), "same").where("doc = head").select("doc", F.posexplode("bands").alias("band", "key")).distinct()
     shared = heads_only.groupBy("band", "key").agg(F.count("*").alias("n")).where("n > 1").select("band", "key")
     bands = persisted(heads_only.join(shared, ["band", "key"]))
+    if bands.isEmpty():
+        return _named(components(equal))
+    inside = persisted(bands.select("doc").distinct())
+    few = inside.limit(MOST_ENDS + 1).count() <= MOST_ENDS
+    held = lambda df: df.join(F.broadcast(inside) if few else inside, "doc", "left_semi")
+    # of an id with several texts, the signatures of each
+    signed = persisted(held(signed.select("doc", "same", "sig", "chars")).dropDuplicates(["doc", "same"]).select("doc", "sig", "chars"))
+    texts = persisted(held(texts))
+    if texts.count() > inside.count():  # rows that repeat an id
+        texts = persisted(texts.distinct())
     links, compared, parts = equal, None, None
     for k in range(rounds):
-        if parts is None:
-            labelled = bands.withColumn("part", F.col("doc"))
-        else:
-            labelled = bands.join(parts.select(F.col("id").alias("doc"), "component"), "doc", "left").withColumn("part", F.coalesce("component", "doc"))
-        pairs = candidates(labelled, k)
-        if compared is not None:
-            pairs = pairs.join(compared, ["a", "b"], "left_anti")
-        pairs = persisted(pairs)
+        pairs = forest_pairs(labelled(bands, parts), signed, k)
+        pairs = persisted(pairs if compared is None else pairs.join(compared, ["a", "b"], "left_anti"))
         if pairs.isEmpty():
             break
         compared = pairs if compared is None else compared.unionByName(pairs)
-        ends = persisted(pairs.select(F.col("a").alias("doc")).unionByName(pairs.select(F.col("b").alias("doc"))).distinct())
-        few = ends.limit(MOST_ENDS + 1).count() <= MOST_ENDS
-        found = persisted(verified(pairs, persisted(texts.join(F.broadcast(ends) if few else ends, "doc", "left_semi")), idf, similar))
+        found = persisted(verified(pairs, texts, idf, similar))
         if k and found.isEmpty():
             break
         links = links.unionByName(found)
-        parts = components(links)
-    if parts is None:
-        parts = components(links)
-    labelled = bands.join(parts.select(F.col("id").alias("doc"), "component"), "doc", "left").withColumn("part", F.coalesce("component", "doc")).drop("component")
-    last = persisted(remaining(labelled, texts, idf, similar, 3 if compared is not None else 2))
-    if not last.isEmpty():
-        parts = components(links.unionByName(last))
+        parts = persisted(components(links))
+    parts = persisted(components(links)) if parts is None else parts
+    rows = persisted(left_open(labelled(bands, parts), signed))
+    if rows.isEmpty():
+        return _named(parts)
+    left = persisted(rows.repartition(*PLACE).sortWithinPartitions(*PLACE).mapInPandas(lambda b: open_rows(b, AGREE), "a long, b long, " + ", ".join(f"{k} long" for k in PLACE)))
+    pairs = left.where("a is not null").select("a", "b").distinct()
+    pairs = persisted(pairs if compared is None else pairs.join(compared, ["a", "b"], "left_anti"))
+    last = persisted(verified(pairs, texts, idf, similar))
+    crowds = left.where("a is null").select(*PLACE)
+    if not crowds.isEmpty():
+        inner = rows.join(crowds, PLACE, "left_semi").join(texts, "doc")
+        last = last.unionByName(persisted(inner.groupBy(*PLACE).applyInPandas(lambda g: crowd_links(g, idf.value, similar, AGREE), "a long, b long")))
+    return _named(parts if last.isEmpty() else components(links.unionByName(last)))
+
+
+def _named(parts: DataFrame) -> DataFrame:
     return parts.select(F.col("id").alias("doc"), F.col("component").alias("class_id"))
 
 

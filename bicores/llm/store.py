@@ -5,6 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -62,6 +64,24 @@ def released() -> None:
         libc.malloc_trim(0)
 
 
+def whole_groups(batches, by: list[str]):
+    """Batches of rows sorted by ``by``, cut anew so that no group stands in two; a batch has as many rows as it came with, and one group more at most."""
+    held: list[pd.DataFrame] = []
+    for batch in batches:
+        if not len(batch):
+            continue
+        if held and (batch[by].iloc[-1] == held[-1][by].iloc[-1]).all():
+            held.append(batch)
+            continue
+        keys = batch[by].to_numpy()
+        last = int(np.flatnonzero((keys != keys[-1]).any(axis=1))[-1]) + 1 if (keys != keys[-1]).any() else 0
+        if held or last:
+            yield pd.concat([*held, batch.iloc[:last]], ignore_index=True)
+        held = [batch.iloc[last:]]
+    if held:
+        yield pd.concat(held, ignore_index=True)
+
+
 def persisted(df: DataFrame) -> DataFrame:
     """Write ``df`` as a compressed table in the shared folder and return a frame that reads it: cuts the lineage and survives lost executors."""
     spark = df.sparkSession

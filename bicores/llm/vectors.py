@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bicores.llm.components import components
-from bicores.llm.store import persisted
+from bicores.llm.store import persisted, whole_groups
 
 COSINE, WIDTH, MISS, BLOCK, ROW_COST = 0.9, 2.5, 0.001, 2048, 1000
 BUCKET = ["part", "key", "low", "high"]
@@ -100,24 +100,6 @@ def forest(i: np.ndarray, j: np.ndarray, n: int) -> np.ndarray:
         label = new
 
 
-def whole_groups(batches, by: list[str]):
-    """Batches of rows sorted by ``by``, cut anew so that no group stands in two; a batch has as many rows as it came with, and one group more at most."""
-    held: list[pd.DataFrame] = []
-    for batch in batches:
-        if not len(batch):
-            continue
-        if held and (batch[by].iloc[-1] == held[-1][by].iloc[-1]).all():
-            held.append(batch)
-            continue
-        keys = batch[by].to_numpy()
-        last = int(np.flatnonzero((keys != keys[-1]).any(axis=1))[-1]) + 1 if (keys != keys[-1]).any() else 0
-        if held or last:
-            yield pd.concat([*held, batch.iloc[:last]], ignore_index=True)
-        held = [batch.iloc[last:]]
-    if held:
-        yield pd.concat(held, ignore_index=True)
-
-
 def linked_rows(batches, kind: str, k: int, tables: int, cosine: float):
     """Of many pairs of blocks: (id, add, other) — how many vectors each links newly, and the forest."""
     for batch in whole_groups(batches, BUCKET):
