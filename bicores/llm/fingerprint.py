@@ -6,7 +6,7 @@ so the share of equal samples estimates it. A fingerprint is the row of samples,
 
 Null text counts as empty. Texts without a word have the fingerprint of f digits, alike among themselves and unlike all others. Equal texts have equal fingerprints. Rows that repeat an id and text give one
 row each. The next document is that of the next larger id, after the largest that of the smallest; of rows that share that id, the one whose text has the least hash. A null id has no next document: nothing replaces the
-end of its text, and its likeness to the next is 0. An empty table gives an empty result. Other columns aren't read.
+end of its text, and its likeness to the next is 0. Very long texts are read whole: each is a row of its distinct words. An empty table gives an empty result. Other columns aren't read.
 """
 
 from __future__ import annotations

@@ -4,7 +4,7 @@ Letters are lower-cased, every run of other signs counts as one space, and n-gra
 the classifier is fitted on a bounded sample of them, spread over the languages, and its temperature on a part kept apart from the fit.
 
 A text that is null or has no letter is ``und`` with score 0. Rows without a language teach nothing. Repeated rows are predicted row by row; of equal scores the language first in order wins.
-Without any learning document every prediction is ``und``; an empty table gives an empty result; other columns aren't read.
+Very long texts are read whole, at 16 bytes a sign. Without any learning document every prediction is ``und``; an empty table gives an empty result; other columns aren't read.
 """
 
 from __future__ import annotations
@@ -155,7 +155,7 @@ def predict(text: str | None, model: dict) -> tuple[str, float]:
 
 
 def identified(docs: DataFrame, model: dict, text_col="text") -> DataFrame:
-    """docs with lang_pred and score."""
+    """docs with lang_pred and score; columns of these names are set anew."""
     bounded_batches(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -163,7 +163,8 @@ def identified(docs: DataFrame, model: dict, text_col="text") -> DataFrame:
     def of(texts: pd.Series) -> pd.DataFrame:
         return pd.DataFrame([predict(t, sent.value) for t in texts], columns=["lang_pred", "score"])
 
-    return docs.withColumn("_found", of(F.col(text_col))).select("*", "_found.lang_pred", "_found.score").drop("_found")
+    kept = [c for c in docs.columns if c not in ("lang_pred", "score")]
+    return docs.withColumn("_found", of(F.col(text_col))).select(*kept, "_found.lang_pred", "_found.score")
 
 
 def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,7 +1,7 @@
 """Mix sources to target weights: repetition rates from per-source sizes, then whole copies plus one seeded Bernoulli copy. DataFrame functions only.
 
 Sizes are counts of maximal runs of characters other than ASCII white space. Null texts have size 0; null sources are a source of their
-own, ranked last. A null id draws like the empty id; repeated rows share their id's draw. An empty table gives an empty result. Columns besides the named
+own, ranked last. A null id draws like the empty id; repeated rows share their id's draw. Very long texts are counted whole, in one pass. An empty table gives an empty result. Columns besides the named
 ones pass through unread, whatever their names, but for those in ADDED, which the operator sets.
 """
 

@@ -3,7 +3,7 @@
 A text is the row of its tokens: runs of word characters, or runs of one other sign. Its features are hashed unigrams and bigrams of the tokens, where a token is also seen by its
 shape (case, or the sign itself) and a token equal to the one before it counts as a repeat; values are square roots of relative frequencies. Texts that are null, empty or blank
 have no feature and get the score of the bias. A label that is neither 0 nor 1, or missing, teaches nothing; rows whose id repeats are scored row by row, and of several labels of one id the
-largest teaches. Empty tables give an empty result; without both labels, every score is the smoothed share of label 1. Columns of docs that clash in name with labels don't
+largest teaches. Very long texts are read whole, in one pass. Empty tables give an empty result; without both labels, every score is the smoothed share of label 1. Columns of docs that clash in name with labels don't
 matter: only the named ones are read.
 """
 
