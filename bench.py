@@ -1,4 +1,4 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]: one JSON line with seconds per query."""
+"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]: one JSON line with seconds per query, and beside them the seconds of the eight variants on one graph."""
 
 import json
 import os
@@ -7,8 +7,10 @@ import time
 from pyspark.sql import SparkSession
 
 from bicores.operators import decompose, peel
+from bicores.operators.blocks import VARIANTS
 from bicores.operators.graph import sample_induced
 from bicores.plans.graphs import GRAPHS
+from bicores.state import stored
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
@@ -39,7 +41,13 @@ def main():
         began = time.perf_counter()
         run()
         seconds[name] = round(time.perf_counter() - began, 3)
-    print(json.dumps({"metric": "core_decomposition_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF.rsplit("sf", 1)[-1]}))
+    variants, small = {}, stored(GRAPHS["vec_dim"](spark, SF))
+    for framework in ("vertex", "block"):
+        for variant in VARIANTS:
+            began = time.perf_counter()
+            decompose.run(small, framework, variant).profiles().count()
+            variants[f"{framework}_{variant}_vec_dim"] = round(time.perf_counter() - began, 3)
+    print(json.dumps({"metric": "core_decomposition_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "variants": variants, "sf": SF.rsplit("sf", 1)[-1]}))
 
 
 if __name__ == "__main__":

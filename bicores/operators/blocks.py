@@ -79,7 +79,7 @@ def block_rounds(g: Bipartite, blocks: DataFrame | None = None, variant: str = "
         traffic = sent.groupBy(F.col("from").alias("block")).agg(F.sum("edges").alias("messages"), F.sum(F.col("edges") * slots).alias("pairs"), F.sum(slots).alias("pairs_once"))
         per = found.groupBy("block").agg(F.max("local_rounds").alias("local_rounds"), F.count("n").alias("changed"), F.max("work").alias("work"), F.max("tried").alias("tried"))
         zero = [F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("messages", "pairs", "pairs_once")]
-        trace.append(cut(per.join(traffic, "block", "left").select("block", "local_rounds", "changed", "work", "tried", *zero, F.lit(number).alias("round"))))
+        trace.append(per.join(traffic, "block", "left").select("block", "local_rounds", "changed", "work", "tried", *zero, F.lit(number).alias("round")))
         changing += not fell.isEmpty()
         moves.append(fell.select(F.lit(number).alias("round"), "n"))
         news = fell.select("block", "n", "prof", F.lit(False).alias("fresh")).unionByName(sent.select("block", "n", "prof", F.lit(True).alias("fresh")))

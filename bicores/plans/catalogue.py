@@ -176,12 +176,15 @@ def _register() -> None:
             # arrays of neighbours' profiles: the mixed forms take minutes where V has hundreds of neighbours
             if g != "order_supp" or v in ("fold", "full"):
                 add(f"decomp_vertex_{v}", g, lambda x, v=v: profiles(decompose.run(x, "vertex", v)), fix + oracles.PROFILES)
-        for n in (2, 8, 16):
-            add(f"decomp_block_full_{n}", g, lambda x, n=n: profiles(blocks.block_rounds(x, n_blocks=n)), fix + oracles.PROFILES)
-            add(f"comm_block_full_{n}", g, lambda x, n=n: block_traffic(x, n))
-        add("decomp_hist", g, lambda x: profiles(decompose.folded(x, "hist")), fix + oracles.PROFILES)
-        add("decomp_batches", g, lambda x: profiles(decompose.folded(x, "hist", slot_batches=3)), fix + oracles.PROFILES)
-        add("decomp_warm", g, lambda x: profiles(warm(x)), fix + oracles.PROFILES)
+        if g in (*SMALL, "cust_part_hi"):
+            for n in (2, 8, 16):
+                add(f"decomp_block_full_{n}", g, lambda x, n=n: profiles(blocks.block_rounds(x, n_blocks=n)), fix + oracles.PROFILES)
+                add(f"comm_block_full_{n}", g, lambda x, n=n: block_traffic(x, n))
+            add("decomp_hist", g, lambda x: profiles(decompose.folded(x, "hist")), fix + oracles.PROFILES)
+            add("decomp_batches", g, lambda x: profiles(decompose.folded(x, "hist", slot_batches=3)), fix + oracles.PROFILES)
+            add("decomp_warm", g, lambda x: profiles(warm(x)), fix + oracles.PROFILES)
+        else:
+            add("comm_block_full_4", g, lambda x: block_traffic(x, 4))
         add("beta_to_alpha", g, to_alpha, fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM va")
         add("alpha_to_beta", g, to_beta, fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM vb")
         first = sync + "SELECT 'U' AS side, u::VARCHAR AS id, a::BIGINT AS slot, bu::BIGINT AS bound FROM (SELECT DISTINCT u, a, bu FROM it WHERE r = 1) UNION ALL SELECT 'V', id::VARCHAR, b::BIGINT, max(a)::BIGINT FROM (SELECT v AS id, a, unnest(range(1, bv + 1)) AS b FROM (SELECT DISTINCT v, a, bv FROM it WHERE r = 1)) GROUP BY id, b"

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from bicores.functions import native
 from bicores.operators import core_query, decompose, peel
-from bicores.operators.graph import side_degrees
+from bicores.operators.graph import sample_induced, side_degrees
 from bicores.plans import oracles
 from bicores.plans.catalogue import plain, profiles
 from bicores.plans.graphs import GRAPHS, SQL
@@ -22,6 +22,7 @@ ORACLES: dict[str, str] = {}
 G = "cust_part_hi"
 E = SQL[G]
 FIX = oracles.fixpoint(E)
+SAMPLED = f"SELECT u, v FROM ({E}) WHERE ((u + 1) * 2654435761 % 4294967296) * 100 // 4294967296 < 60 AND ((v + 1) * 2654435761 % 4294967296) * 100 // 4294967296 < 60"
 C22, C33 = oracles.core(E, 2, 2), oracles.core(E, 3, 3)
 
 
@@ -140,11 +141,13 @@ def join_left_isolated(spark, d):
     return table(spark, d, "customer", "c_custkey").join(side_degrees(graph(spark, d), "u"), F.col("c_custkey") == F.col("id"), "left").select("c_custkey", F.col("d").cast("bigint").alias("d"))
 
 
-@query(FIX + "SELECT (alpha = 1 AND beta >= 1)::BIGINT AS same, count(*)::BIGINT AS slots FROM ub WHERE alpha = 1 GROUP BY 1")
+@query(f"SELECT CASE WHEN y IS NULL THEN 'missing' WHEN x IS NULL THEN 'new' WHEN x = y THEN 'same' ELSE 'other' END AS status, count(*)::BIGINT AS slots, sum(x)::BIGINT AS x, sum(y)::BIGINT AS y FROM ({FIX} SELECT id, alpha, beta AS x FROM ub) FULL JOIN ({oracles.fixpoint(SAMPLED)} SELECT id, alpha, beta AS y FROM ub) USING (id, alpha) GROUP BY 1")
 def join_full_compare(spark, d):
-    a, b = result(spark, d).u_beta.where("alpha = 1"), decompose.peel(graph(spark, d)).u_beta.where("alpha = 1")
-    both = a.withColumnRenamed("beta", "x").join(b.withColumnRenamed("beta", "y"), ["id", "alpha"], "full")
-    return both.groupBy((F.col("x").eqNullSafe(F.col("y"))).cast("bigint").alias("same")).agg(F.count("*").alias("slots"))
+    """Slots of the graph's profiles beside those of its 60 percent sample."""
+    sample = decompose.full(sample_induced(graph(spark, d), 60))
+    both = result(spark, d).u_beta.withColumnRenamed("beta", "x").join(sample.u_beta.withColumnRenamed("beta", "y"), ["id", "alpha"], "full")
+    status = F.when(F.col("y").isNull(), "missing").when(F.col("x").isNull(), "new").when(F.col("x") == F.col("y"), "same").otherwise("other")
+    return both.groupBy(status.alias("status")).agg(F.count("*").alias("slots"), F.sum("x").cast("bigint").alias("x"), F.sum("y").cast("bigint").alias("y"))
 
 
 @query(C22 + "SELECT DISTINCT u::VARCHAR AS u FROM core")

@@ -2,13 +2,16 @@
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
+from bicores.functions import native
 from bicores.operators import blocks, core_query, decompose, kernels, partitioners, peel
-from bicores.operators.graph import Bipartite, build_bipartite, sample_induced, swap
+from bicores.operators.graph import Bipartite, build_bipartite, neighbors, sample_induced, swap
 from bicores.plans import measures
 from bicores.plans.graphs import GRAPHS
 from bicores.plans.optimizer import cheaper_side, choose_layout
-from bicores.plans.workloads import EXAMPLE
+from bicores.plans.workloads import EXAMPLE, measured
+from bicores.state import stored
 
 
 def graph(spark, edges):
@@ -35,13 +38,17 @@ FORMS = {
     "sync": lambda g: decompose.folded(g, "hist", "sync"),
     "long": lambda g: decompose.folded(g, "long"),
     "array": lambda g: decompose.folded(g, "array", prune=True),
+    "unpruned": lambda g: decompose.folded(g, prune=False),
     "batches": lambda g: decompose.folded(g, "hist", slot_batches=2),
     "budget": lambda g: decompose.folded(g, budget=12),
     "mixed": lambda g: decompose.mixed(g),
     "mixed_prune": lambda g: decompose.mixed(g, "sync", prune=True),
     "enumerate": lambda g: decompose.mixed(g, enumerate_=True),
+    "enumerate_prune": lambda g: decompose.mixed(g, prune=True, enumerate_=True),
     "peel": lambda g: decompose.peel(g),
-    "block": lambda g: blocks.block_rounds(g, n_blocks=3),
+    "peel_budget": lambda g: decompose.peel(g, budget=12),
+    "vertex_fold": lambda g: decompose.run(g, "vertex", "fold"),
+    **{f"block_{v}": lambda g, v=v: blocks.block_rounds(g, n_blocks=3, variant=v) for v in blocks.VARIANTS},
     "swapped": lambda g: decompose.swapped_back(decompose.folded(swap(g))),
 }
 
@@ -102,6 +109,107 @@ def test_random_kernels_agree():
                 assert (got[0] * a <= len(ui)).all()
 
 
+def ragged_profiles(u, v, wanted, folded):
+    """Order-0 profiles of both sides, flat, with their lengths."""
+    du, dv = np.bincount(u), np.bincount(v)
+    mu, mv = np.zeros(len(du), int), np.zeros(len(dv), int)
+    np.maximum.at(mu, u, dv[v])
+    np.maximum.at(mv, v, du[u])
+    return np.repeat(mu, du), du, np.repeat(dv, mv) if folded else np.repeat(mv, dv), mv if folded else dv
+
+
+def test_pruned_kernels_agree_and_do_less():
+    rng, work, tried = np.random.default_rng(3), np.zeros(2, int), np.zeros(2, int)
+    for _ in range(100):
+        u, v = np.nonzero(rng.random(rng.integers(1, 12, 2)) < rng.uniform(0.2, 0.7))
+        if not len(u):
+            continue
+        u, v = (np.unique(x, return_inverse=True)[1] for x in (u, v))
+        du, wanted = np.bincount(u), {}
+        for a in range(1, du.max() + 1):
+            keep = du[u] >= a
+            (au, ui), (av, vi) = (np.unique(x[keep], return_inverse=True) for x in (u, v))
+            wanted[a] = [dict(zip(at.tolist(), b.tolist(), strict=True)) for at, b in zip((au, av), kernels.slot_peel(ui, vi, a), strict=True)]
+        for prune in (False, True):
+            runs = list(kernels.slot_run(u, v, 1, 99, prune))
+            work[int(prune)] += sum(w for *_, w in runs)
+            assert {a: [dict(zip(x.tolist(), bu.tolist(), strict=True)), dict(zip(y.tolist(), bv.tolist(), strict=True))] for a, x, bu, y, bv, _ in runs} == wanted
+            for form in ("folded", "mixed"):
+                fu, lu, fv, lv = ragged_profiles(u, v, wanted, form == "folded")
+                b = kernels.Block(u, v, fu, lu, fv, lv, np.ones(len(lu), bool), np.ones(len(lv), bool))
+                getattr(b, form)(np.arange(len(lu)), np.arange(len(lv)), prune)
+                assert [b.fu[s : s + n].tolist() for s, n in zip(b.su, lu, strict=True)] == [[wanted[a][0][i] for a in range(1, n + 1)] for i, n in enumerate(lu)]
+                if form == "folded":
+                    assert [b.fv[s : s + n].tolist() for s, n in zip(b.sv, lv, strict=True)] == [[wanted[a][1][i] for a in range(1, n + 1)] for i, n in enumerate(lv)]
+                else:
+                    tried[int(prune)] += b.tried
+    assert work[1] < work[0] and tried[1] < 0.6 * tried[0]
+
+
+def test_eight_variants(spark, tiny):
+    """Rounds are equal inside a framework and fewer in blocks; folding sends other profiles over the same edges; pruning tries fewer values."""
+    g = stored(GRAPHS["page_link"](spark, tiny))
+    m = {}
+    for framework in ("vertex", "block"):
+        for variant in blocks.VARIANTS:
+            m[framework, variant] = measured(g, framework, variant)
+        assert len({m[framework, v]["rounds"] for v in blocks.VARIANTS}) == 1 == len({m[framework, v]["messages"] for v in blocks.VARIANTS})
+        for a, b in (("base", "prune"), ("fold", "full")):
+            assert m[framework, a]["pairs"] == m[framework, b]["pairs"] and m[framework, b]["candidates"] < m[framework, a]["candidates"]
+    assert m["block", "full"]["rounds"] <= m["vertex", "full"]["rounds"] and m["block", "full"]["messages"] <= m["vertex", "full"]["messages"]
+    u, v, nu, nv = measures.local_graph(g)
+    for n in (1, 2):
+        t = measures.simulated(u, v, nu, nv, "block", np.arange(nu + nv) % n)
+        got = measured(g, "block", "full", n)
+        assert (got["rounds"], got["messages"], got["pairs"]) == (t["rounds"], t["messages"], t["pairs"])
+    t = measures.simulated(u, v, nu, nv)
+    assert (m["vertex", "fold"]["rounds"], m["vertex", "fold"]["messages"], m["vertex", "fold"]["pairs"], m["vertex", "base"]["pairs"]) == (t["rounds"], t["messages"], t["pairs"], t["pairs_mixed"])
+
+
+def test_traces_of_layouts_agree(example):
+    key = lambda r: sorted(map(tuple, r.trace.where("round > 0 and changed").select("round", "side", "id", "slot", "bound").collect()))
+    wanted = key(decompose.folded(example, "hist", "sync", keep_trace=True))
+    assert wanted and all(key(decompose.folded(example, "array", "sync", prune=p, keep_trace=True)) == wanted for p in (False, True))
+
+
+def test_block_convergence(example):
+    r = blocks.block_rounds(example, n_blocks=3)
+    rates = [x["rate"] for x in measures.convergence_of_moves(r.moves, 15, r.rounds).orderBy("round").collect()]
+    assert rates == sorted(rates) and rates[-1] == 1.0 and len(rates) == r.rounds
+
+
+def test_round_limits_raise(example):
+    for run in (lambda: decompose.folded(example, "hist", max_rounds=1), lambda: decompose.folded(example, "array", max_rounds=1), lambda: decompose.mixed(example, max_rounds=1), lambda: blocks.block_rounds(example, max_rounds=1)):
+        with pytest.raises(RuntimeError, match="settle"):
+            run()
+    with pytest.raises(ValueError, match="variant"):
+        blocks.block_rounds(example, variant="other")
+
+
+def test_slot_runs_and_batches():
+    by_degree = [(9, 90), (4, 400), (1, 1000)]
+    live = {a: sum(m for d, m in by_degree if d >= a) for a in range(1, 10)}
+    for cover in (decompose.slot_runs(by_degree, 1, 4), decompose.batches_of(by_degree, 1, 9, 1000)):
+        assert [a for x, y in cover for a in range(x, y + 1)] == list(range(1, 10))
+    assert all(sum(live[a] for a in range(x, y + 1)) <= 1000 or x == y for x, y in decompose.batches_of(by_degree, 1, 9, 1000))
+
+
+def test_centralized_runs_agree(spark, tiny):
+    g = GRAPHS["vec_dim"](spark, tiny)
+    one, two = (decompose.local(g, m) for m in ("bound", "peel"))
+    assert one.keys() == two.keys() and all(np.array_equal(x, y) for a in one for x, y in zip(one[a], two[a], strict=True))
+    with pytest.raises(ValueError, match="too many"):
+        decompose.local(g, most=3)
+
+
+def test_neighbors_set_covers_and_operations(spark, example):
+    assert sorted(r["id"] for r in neighbors(example, "V", 4).collect()) == [2, 4, 5] and sorted(r["id"] for r in neighbors(example, "u", 7).collect()) == [5, 7, 8]
+    row = spark.sql("SELECT array(named_struct('alpha', 3, 'beta', 1), named_struct('alpha', 1, 'beta', 4)) AS pairs, array(array(3, 3), array(4, 3, 2, 1), array(4, 3, 2)) AS alphas, array(array(4, 3, 2), array(4, 2, 2), array(4, 3)) AS betas")
+    got = row.select(native.set_covers("pairs", 2, 1).alias("a"), native.set_covers("pairs", 2, 2).alias("b"), native.beta_op(F.lit(2), F.col("alphas")).alias("c"), native.alpha_op(F.lit(2), F.col("betas")).alias("d"), native.gamma_op(F.lit(2), F.col("betas")).alias("e")).first()
+    # alpha profiles hold 2 at least in 2, 3 and 3 slots; beta profiles in 3, 3 and 2; their second slots are 3, 2 and 3
+    assert tuple(got) == (True, False, 3, 3, 2)
+
+
 def test_random_against_brute_force(spark):
     rng = np.random.default_rng(5)
     for _ in range(3):
