@@ -1,4 +1,8 @@
-"""Cleaning pipeline over documents: each stage works on what its predecessor kept, written as Parquet and read again."""
+"""Cleaning pipeline over documents: each stage works on what its predecessor kept, written as Parquet and read again.
+
+A document whose text is null, empty or blank is scored like any other, by the classifier's bias; it is near to none, loses nothing to substring dedup, has size 0 in the mix, and is packed as its end id alone if it is
+kept. Null ids, languages and sources stay as they are. Rows that repeat an id and text stand or fall together up to the mix, which copies each; ties go to the smaller id. Very long texts are processed whole. Extra columns
+pass through all stages but the last, whatever their names, unless a stage's operator sets them (see its ADDED columns). An empty table gives an empty result."""
 
 from __future__ import annotations
 
