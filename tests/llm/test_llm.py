@@ -611,16 +611,85 @@ def test_style_tree_drops_shared_blocks(spark):
     assert all(got[i] == f"Story {i} about {i * 7} things\n\nAnother {i * i} line" for i in range(12))
 
 
-def test_pipeline(spark, tiny):
+def near_classes(texts: dict) -> dict:
+    """Smallest id of each document's class, by comparing all pairs that share a shingle."""
+    df = np.zeros(2**minhash.DF_BITS)
+    for t in texts.values():
+        df[np.unique(minhash.shingles(minhash.tokens(t)) >> np.uint64(64 - minhash.DF_BITS)).astype(int)] += 1
+    idf = 1 + np.log(len(texts) + 1) - np.log(df + 1)
+    w, of, root = {i: minhash.weights(t, idf) for i, t in texts.items()}, collections.defaultdict(list), {i: i for i in texts}
+    for i, (x, _) in w.items():
+        for h in x.tolist():
+            of[h].append(i)
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a, b in {(v[j], v[i]) for v in of.values() for i in range(len(v)) for j in range(i)}:
+        if minhash.similarity(w[a], w[b]) >= 0.8:
+            x, y = sorted((find(a), find(b)))
+            root[y] = x
+    return {i: find(i) for i in texts}
+
+
+def without_repeats(texts: dict) -> dict:
+    """What is left of each text once units that stand earlier are gone, document by document in id order."""
+    seen, left = set(), {}
+    for i in sorted(texts):
+        kept, at = [], 0
+        for start, end, norm in substring.unit_spans(texts[i]):
+            if norm in seen:
+                kept.append(texts[i][at:start])
+                at = end
+            seen.add(norm)
+        left[i] = "".join(kept) + texts[i][at:]
+    return left
+
+
+def test_pipeline_matches_brute_force(spark, tiny):
+    """Every stage on its own input, by other means."""
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{tiny}/documents.parquet")
-    columns, kept = docs.columns, docs.count()
+    columns, inputs = docs.columns, [docs]
     for name, stage in corpus_pipeline.STAGES[:-1]:
-        docs = persisted(stage(spark, docs, tiny))
-        assert docs.columns == columns, name
-        assert docs.count() <= 2 * kept
-    pieces = corpus_pipeline.pack_windows(spark, docs, tiny).toPandas()
+        inputs.append(persisted(stage(spark, inputs[-1], tiny)))
+        assert inputs[-1].columns == columns, name
+    got = [{r["doc_id"]: r["text"] for r in d.collect()} for d in inputs]
+    model = quality.fit(docs, spark.read.parquet(f"{tiny}/labels.parquet"))
+    assert got[1] == {i: t for i, t in got[0].items() if quality.score(t, model) >= 0.3} and 0 < len(got[1]) < len(got[0])
+    assert got[2] == {i: got[1][i] for i, c in near_classes(got[1]).items() if c == i} and len(got[2]) < len(got[1])
+    assert got[3] == {i: t for i, t in without_repeats(got[2]).items() if t == got[2][i] or t.strip()} and got[3] != got[2]
+    assert all(r["n_chars"] == len(r["text"]) for r in inputs[3].collect() if r["text"] != got[2][r["doc_id"]])
+    c, documents = duckdb.connect(), inputs[3].toPandas()  # noqa: F841 (documents is read by the SQL)
+    taken = {i: n // max(s, 1) for i, s, n in c.execute(f"SELECT doc_id, size, taken FROM ({registry.ORACLES['op2_mix']})").fetchall()}
+    copies = collections.Counter(r["doc_id"] for r in inputs[4].collect())
+    assert all(copies[i] == n for i, n in taken.items() if got[3][i].split()) and set(got[4]) <= set(got[3])
     ids = packing.encoder(None)
-    assert pieces["length"].sum() == sum(len(ids.encode(r["text"])) for r in docs.collect())
+    pieces = corpus_pipeline.pack_windows(spark, inputs[4], tiny).toPandas()
+    assert pieces["length"].sum() == sum(len(ids.encode(r["text"])) for r in inputs[4].collect()) and pieces.groupby("sequence_id")["length"].sum().max() <= 2048
     assert corpus_pipeline.run(spark, tiny).toPandas()["length"].sum() == pieces["length"].sum()
+
+
+def test_pipeline_of_odd_and_empty_tables(spark, odd, tiny):
+    import corpus_pipeline
+
+    odd = odd.withColumn("n_chars", F.length("text").cast("long"))
+    for rows in (odd, odd.where("false")):
+        docs = rows
+        for _, stage in corpus_pipeline.STAGES[:-1]:
+            docs = persisted(stage(spark, docs, tiny))
+            assert docs.columns == rows.columns and docs.count() <= 2 * rows.count()
+        assert corpus_pipeline.pack_windows(spark, docs, tiny).where("length <= 0").count() == 0
+
+
+def test_hot_null_ids_and_texts_are_spread(spark):
+    """A third of all rows without id: the language model deals rows by text too."""
+    rows = [(None, f"words of row {i} here") for i in range(60)] + [(i, f"some other words {i}") for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    splits = df.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(8)).alias("s")).groupBy("s").count().collect()
+    assert len(splits) == 8 and max(r["count"] for r in splits) < 40
+    got = lm.scores(df).collect()
+    assert len(got) == 120 and all(r["score"] < 0 for r in got)
