@@ -395,8 +395,8 @@ def model(texts):
     batch = pd.DataFrame({"c": [counts[w] for w in words], "ids": [x.tobytes() for x in lm.subwords(words, None)]})
     pairs = lambda frame: zip(frame.iloc[:, 0], frame.iloc[:, 1], strict=True)
     tables = lm.make_tables(pairs(next(lm.code_counts([batch]))), lambda of: pairs(next(lm.successor_counts([batch], of))))
-    group = pd.DataFrame({"place": range(60), "text": [texts[i] for i in sorted(texts)[:60]], "last": True})
-    return {"tables": tables, "net": lm.fit_network(group, tables, None, part=(0, 5)), "total": sum(counts.values()), "distinct": len(counts), "weight": 0.6}, counts
+    group = pd.DataFrame({"trainer": 0, "place": range(60), "text": [texts[i] for i in sorted(texts)[:60]], "last": True})
+    return {"tables": tables, "net": lm.fit_network(next(lm.encoded([group], tables["type_of"], None)), tables, part=(0, 5)), "total": sum(counts.values()), "distinct": len(counts), "weight": 0.6}, counts
 
 
 def test_probabilities_of_all_words_sum_to_one_at_most(model, texts):
