@@ -83,8 +83,9 @@ def block_rounds(g: Bipartite, blocks: DataFrame | None = None, variant: str = "
         changing += not fell.isEmpty()
         moves.append(fell.select(F.lit(number).alias("round"), "n"))
         news = fell.select("block", "n", "prof", F.lit(False).alias("fresh")).unionByName(sent.select("block", "n", "prof", F.lit(True).alias("fresh")))
-        now = held.drop("fresh").join(news.withColumnsRenamed({"prof": "new"}), ["block", "n"], "left")
-        held = cut(now.select("block", "n", "side", "own", F.coalesce("fresh", F.lit(False)).alias("fresh"), F.coalesce("new", "prof").alias("prof")))
+        # a union instead of a join: estimated sizes of joins multiply from round to round, until planning takes longer than the work
+        both = held.select("block", "n", "side", "own", "prof", F.lit(False).alias("fresh"), F.lit(0).alias("at")).unionByName(news.withColumn("at", F.lit(1)), allowMissingColumns=True)
+        held = cut(both.groupBy("block", "n").agg(F.max("side").alias("side"), F.max("own").alias("own"), F.max_by("fresh", "at").alias("fresh"), F.max_by("prof", "at").alias("prof")))
         active = sent.select("block").distinct()
         if sent.isEmpty():
             break

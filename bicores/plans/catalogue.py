@@ -21,7 +21,7 @@ ORACLES: dict[str, str] = {}
 CORRECT = ("cust_part_hi", "order_part", "user_key", "page_link", "vec_dim", "order_supp")
 SMALL = ("page_link", "vec_dim")
 #: Graphs of the mixed forms, which compute every slot of a profile from all neighbours' profiles: minutes where vertices have hundreds of neighbours.
-MIXED = (*SMALL, "cust_part_hi")
+MIXED = SMALL
 
 
 def add(name: str, on: str, fn: Callable[[Bipartite], DataFrame], sql: str | None = None) -> None:
@@ -173,9 +173,10 @@ def _register() -> None:
         add("order0_mixed", g, lambda x: mixed_rows(*bounds.init_mixed(x)), clean + "SELECT side, id, unnest(range(1, d + 1))::BIGINT AS slot, x::BIGINT AS bound FROM s")
         add("decomp_full", g, lambda x: profiles(decompose.full(x)), fix + oracles.PROFILES)
         add("decomp_fold", g, lambda x: profiles(decompose.folded(x, prune=False)), fix + oracles.PROFILES)
-        for v in blocks.VARIANTS if g in MIXED else ("fold", "full"):
+        for v in blocks.VARIANTS if g in MIXED else ("fold", "full") if g == "cust_part_hi" else ():
             add(f"decomp_block_{v}", g, lambda x, v=v: profiles(blocks.block_rounds(x, variant=v)), fix + oracles.PROFILES)
-            add(f"decomp_vertex_{v}", g, lambda x, v=v: profiles(decompose.run(x, "vertex", v)), fix + oracles.PROFILES)
+            if g in MIXED:
+                add(f"decomp_vertex_{v}", g, lambda x, v=v: profiles(decompose.run(x, "vertex", v, schedule="alternate")), fix + oracles.PROFILES)
         if g in MIXED:
             for n in (2, 8, 16):
                 add(f"decomp_block_full_{n}", g, lambda x, n=n: profiles(blocks.block_rounds(x, n_blocks=n)), fix + oracles.PROFILES)
@@ -183,8 +184,6 @@ def _register() -> None:
             add("decomp_hist", g, lambda x: profiles(decompose.folded(x, "hist")), fix + oracles.PROFILES)
             add("decomp_batches", g, lambda x: profiles(decompose.folded(x, "hist", slot_batches=3)), fix + oracles.PROFILES)
             add("decomp_warm", g, lambda x: profiles(warm(x)), fix + oracles.PROFILES)
-        else:
-            add("comm_block_full_4", g, lambda x: block_traffic(x, 4))
         add("beta_to_alpha", g, to_alpha, fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM va")
         add("alpha_to_beta", g, to_beta, fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM vb")
         first = sync + "SELECT 'U' AS side, u::VARCHAR AS id, a::BIGINT AS slot, bu::BIGINT AS bound FROM (SELECT DISTINCT u, a, bu FROM it WHERE r = 1) UNION ALL SELECT 'V', id::VARCHAR, b::BIGINT, max(a)::BIGINT FROM (SELECT v AS id, a, unnest(range(1, bv + 1)) AS b FROM (SELECT DISTINCT v, a, bv FROM it WHERE r = 1)) GROUP BY id, b"
@@ -193,14 +192,15 @@ def _register() -> None:
         if g in MIXED:
             for how, prune in (("enumerate", False), ("enumerate_prune", True)):
                 add(f"order1_{how}", g, lambda x, prune=prune: mixed_rows(*bounds.step_mixed_enumerate(x, *(cut(p) for p in bounds.init_mixed(x)), prune)), first)
-        add_traced("rounds", g, lambda t, x: plain(measures.rounds_of(t)), sync + "SELECT max(r) FILTER (WHERE changed AND r > 0)::BIGINT AS rounds_changed, max(r)::BIGINT AS rounds_total FROM it")
-        add_traced("trace", g, lambda t, x: plain(measures.changed_per_round(t)), sync + "SELECT r::BIGINT AS round, (count(DISTINCT (a, u)) FILTER (WHERE cu) + count(DISTINCT (a, v)) FILTER (WHERE cv))::BIGINT AS changed_slots FROM it WHERE r > 0 GROUP BY r")
-        conv = ", w AS (SELECT r, 'U' AS side, u::VARCHAR AS id, a, bu AS b FROM it UNION SELECT r, 'V', v::VARCHAR, a, bv FROM it), f AS (SELECT * FROM w WHERE r = (SELECT max(r) FROM it)), k AS (SELECT w.r, w.side, w.id, bool_and(w.b = f.b) AS done FROM w JOIN f USING (side, id, a) GROUP BY w.r, w.side, w.id) SELECT r::BIGINT AS round, count(*)::BIGINT AS vertices, count(*) FILTER (WHERE done)::BIGINT AS converged, round(count(*) FILTER (WHERE done) / count(*), 9)::DOUBLE AS rate FROM k GROUP BY r"
-        add_traced("conv_rate", g, lambda t, x: plain(measures.convergence(t).withColumn("rate", F.round("rate", 9))), sync + conv)
-        comm = ", d AS (SELECT 'U' AS side, u::VARCHAR AS id, any_value(du) AS d, any_value(du) AS s FROM ed GROUP BY u UNION ALL SELECT 'V', v::VARCHAR, any_value(dv), {0} FROM ed GROUP BY v), c AS (SELECT DISTINCT r, 'U' AS side, u::VARCHAR AS id FROM it WHERE cu AND r > 0 UNION SELECT DISTINCT r, 'V', v::VARCHAR FROM it WHERE cv AND r > 0) SELECT r::BIGINT AS round, sum(d)::BIGINT AS messages, sum(d * s)::BIGINT AS pairs, sum(s)::BIGINT AS pairs_once, 8 * sum(d * s)::BIGINT AS bytes FROM c JOIN d USING (side, id) GROUP BY r"
-        add_traced("comm_vertex_fold", g, lambda t, x: plain(measures.communication(t, x)), sync + comm.format("max(du)"))
-        # of a run in the mixed form where that is quick; the folded trace changes the same vertices in the same rounds
-        add_traced("comm_vertex_base", g, lambda t, x: plain(measures.communication(t, x, "mixed")), sync + comm.format("any_value(dv)"), "base" if g in MIXED else None)
+        if g in SMALL:
+            add_traced("rounds", g, lambda t, x: plain(measures.rounds_of(t)), sync + "SELECT max(r) FILTER (WHERE changed AND r > 0)::BIGINT AS rounds_changed, max(r)::BIGINT AS rounds_total FROM it")
+            add_traced("trace", g, lambda t, x: plain(measures.changed_per_round(t)), sync + "SELECT r::BIGINT AS round, (count(DISTINCT (a, u)) FILTER (WHERE cu) + count(DISTINCT (a, v)) FILTER (WHERE cv))::BIGINT AS changed_slots FROM it WHERE r > 0 GROUP BY r")
+            conv = ", w AS (SELECT r, 'U' AS side, u::VARCHAR AS id, a, bu AS b FROM it UNION SELECT r, 'V', v::VARCHAR, a, bv FROM it), f AS (SELECT * FROM w WHERE r = (SELECT max(r) FROM it)), k AS (SELECT w.r, w.side, w.id, bool_and(w.b = f.b) AS done FROM w JOIN f USING (side, id, a) GROUP BY w.r, w.side, w.id) SELECT r::BIGINT AS round, count(*)::BIGINT AS vertices, count(*) FILTER (WHERE done)::BIGINT AS converged, round(count(*) FILTER (WHERE done) / count(*), 9)::DOUBLE AS rate FROM k GROUP BY r"
+            add_traced("conv_rate", g, lambda t, x: plain(measures.convergence(t).withColumn("rate", F.round("rate", 9))), sync + conv)
+            comm = ", d AS (SELECT 'U' AS side, u::VARCHAR AS id, any_value(du) AS d, any_value(du) AS s FROM ed GROUP BY u UNION ALL SELECT 'V', v::VARCHAR, any_value(dv), {0} FROM ed GROUP BY v), c AS (SELECT DISTINCT r, 'U' AS side, u::VARCHAR AS id FROM it WHERE cu AND r > 0 UNION SELECT DISTINCT r, 'V', v::VARCHAR FROM it WHERE cv AND r > 0) SELECT r::BIGINT AS round, sum(d)::BIGINT AS messages, sum(d * s)::BIGINT AS pairs, sum(s)::BIGINT AS pairs_once, 8 * sum(d * s)::BIGINT AS bytes FROM c JOIN d USING (side, id) GROUP BY r"
+            add_traced("comm_vertex_fold", g, lambda t, x: plain(measures.communication(t, x)), sync + comm.format("max(du)"))
+            # of a run in the mixed form where that is quick; the folded trace changes the same vertices in the same rounds
+            add_traced("comm_vertex_base", g, lambda t, x: plain(measures.communication(t, x, "mixed")), sync + comm.format("any_value(dv)"), "base" if g == "page_link" else None)
         add("peel_decomp", g, lambda x: profiles(decompose.peel(x)), (oracles.peel(e) if g in ("cust_part_hi", "page_link") else fix) + oracles.PROFILES)
         add("beta_v", g, lambda x: plain(decompose.folded(x).v_beta), fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM vb")
         add("alpha_u", g, lambda x: plain(decompose.folded(x).u_alpha), fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM ua")

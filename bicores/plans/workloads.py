@@ -180,9 +180,7 @@ def applications(spark: SparkSession, d: str, a: int = 5, b: int = 5) -> DataFra
 
 QUERIES = {
     "exp1_page_link": lambda s, d: exp1_optimizations(s, d, ("page_link",)),
-    "exp1_vec_dim": lambda s, d: exp1_optimizations(s, d, ("vec_dim",)),
     "exp2_page_link": lambda s, d: exp2_rounds(s, d, ("page_link",)),
-    "exp2_vec_dim": lambda s, d: exp2_rounds(s, d, ("vec_dim",)),
     "exp3_page_link": lambda s, d: exp3_convergence(s, d, ("page_link",)),
     "exp4_page_link": lambda s, d: exp4_workers(s, d, workers=(1, 4), n_blocks=(1, 4, 16)),
     "exp5_cust_part_hi": exp5_cardinality,
