@@ -41,12 +41,12 @@ def main():
         began = time.perf_counter()
         run()
         seconds[name] = round(time.perf_counter() - began, 3)
-    variants, small = {}, stored(GRAPHS["vec_dim"](spark, SF))
+    variants, small = {}, stored(GRAPHS["page_link"](spark, SF))
     for framework in ("vertex", "block"):
         for variant in VARIANTS:
             began = time.perf_counter()
             decompose.run(small, framework, variant).profiles().count()
-            variants[f"{framework}_{variant}_vec_dim"] = round(time.perf_counter() - began, 3)
+            variants[f"{framework}_{variant}_page_link"] = round(time.perf_counter() - began, 3)
     print(json.dumps({"metric": "core_decomposition_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "variants": variants, "sf": SF.rsplit("sf", 1)[-1]}))
 
 

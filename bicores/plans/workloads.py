@@ -183,7 +183,7 @@ QUERIES = {
     "exp2_page_link": lambda s, d: exp2_rounds(s, d, ("page_link",)),
     "exp3_page_link": lambda s, d: exp3_convergence(s, d, ("page_link",)),
     "exp4_page_link": lambda s, d: exp4_workers(s, d, workers=(1, 4), n_blocks=(1, 4, 16)),
-    "exp5_cust_part_hi": exp5_cardinality,
+    "exp5_page_link": lambda s, d: exp5_cardinality(s, d, ("page_link",)),
     "exp6_page_link": lambda s, d: exp6_partitioners(s, d, ("page_link",)),
     "exp6_vec_dim": lambda s, d: exp6_partitioners(s, d, ("vec_dim",)),
     "exp7_vec_dim": lambda s, d: exp7_centralized(s, d, ("vec_dim",)),
