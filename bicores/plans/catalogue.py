@@ -203,7 +203,7 @@ def _register() -> None:
             add_traced("comm_vertex_base", g, lambda t, x: plain(measures.communication(t, x, "mixed")), sync + comm.format("any_value(dv)"), "base" if g == "page_link" else None)
         add("peel_decomp", g, lambda x: profiles(decompose.peel(x)), (oracles.peel(e) if g in ("cust_part_hi", "page_link") else fix) + oracles.PROFILES)
         add("beta_v", g, lambda x: plain(decompose.folded(x).v_beta), fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM vb")
-        add("alpha_u", g, lambda x: plain(decompose.folded(x).u_alpha), fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM ua")
+        add("alpha_u", g, lambda x: plain(decompose.folded(x).u_alpha), None if g == "order_supp" else fix + "SELECT id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM ua")  # millions of rows there
         add("core_sizes", g, lambda x: plain(core_query.core_sizes(decompose.folded(x))), fix + ", sides AS (SELECT 'U' AS side, alpha, beta FROM ub UNION ALL SELECT 'V', alpha, beta FROM vb) SELECT side, alpha::BIGINT AS alpha, b::BIGINT AS beta, count(*)::BIGINT AS vertices FROM (SELECT side, alpha, unnest(range(1, beta + 1)) AS b FROM sides) GROUP BY ALL")
         add("max_diag", g, lambda x: plain(core_query.diagonal(decompose.folded(x))), fix + "SELECT coalesce(max(alpha), 0)::BIGINT AS k FROM ub WHERE beta >= alpha")
         add("corners", g, lambda x: corner_rows(decompose.folded(x)), fix + ", sides AS (SELECT 'U' AS side, * FROM ub UNION ALL SELECT 'V' AS side, * FROM vb) SELECT side, id::VARCHAR AS id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM (SELECT *, lead(beta, 1, 0) OVER (PARTITION BY side, id ORDER BY alpha) AS after FROM sides) WHERE after < beta") if g != "user_key" and g != "page_link" else add("corners", g, lambda x: corner_rows(decompose.folded(x)), fix + ", sides AS (SELECT 'U' AS side, id::VARCHAR AS id, alpha, beta FROM ub UNION ALL SELECT 'V' AS side, id::VARCHAR, alpha, beta FROM vb) SELECT side, id, alpha::BIGINT AS alpha, beta::BIGINT AS beta FROM (SELECT *, lead(beta, 1, 0) OVER (PARTITION BY side, id ORDER BY alpha) AS after FROM sides) WHERE after < beta")
