@@ -146,6 +146,44 @@ def test_pruned_kernels_agree_and_do_less():
     assert work[1] < work[0] and tried[1] < 0.6 * tried[0]
 
 
+def hub_block(n, links):
+    """A block of n pages that all hold the same links and one of their own, in the mixed form at order 0."""
+    u = np.repeat(np.arange(n), links + 1)
+    v = np.where(np.tile(np.arange(links + 1), n) < links, np.tile(np.arange(links + 1), n), links + u)
+    du, dv = np.bincount(u), np.bincount(v)
+    mu, mv = np.zeros(len(du), int), np.zeros(len(dv), int)
+    np.maximum.at(mu, u, dv[v])
+    np.maximum.at(mv, v, du[u])
+    return kernels.Block(u, v, np.repeat(mu, du), du, np.repeat(mv, dv), dv, np.ones(len(du), bool), np.ones(len(dv), bool))
+
+
+@pytest.mark.parametrize("prune", [False, True])
+def test_mixed_block_of_hubs_takes_memory_by_edges(prune):
+    """Transposed profiles of hubs' neighbours are never written out: n pages at a hub of n would be n * n numbers."""
+    import tracemalloc
+
+    n, links = 2_000, 3
+    b = hub_block(n, links)
+    tracemalloc.start()
+    b.mixed(np.arange(len(b.lu)), np.arange(len(b.lv)), prune)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 400 * len(b.u)
+    assert b.fu.tolist() == [n, n, n, 1] * n and b.fv[: links * n].tolist() == ([4] + [3] * (n - 1)) * links
+
+
+def test_packed_and_cut_profiles():
+    rng = np.random.default_rng(1)
+    for _ in range(50):
+        lengths = rng.integers(1, 9, rng.integers(1, 8))
+        profs = [np.sort(rng.integers(1, 7, n))[::-1] for n in lengths]
+        flat, back = kernels.unpacked(*kernels.packed(np.concatenate(profs), lengths))
+        assert flat.tolist() == np.concatenate(profs).tolist() and back.tolist() == lengths.tolist()
+        for most in (1, 3, 9):
+            got, tops = kernels.conjugate(flat, lengths, most)
+            assert [x.tolist() for x in np.split(got, np.cumsum(tops)[:-1])] == [[int((p >= i).sum()) for i in range(1, min(p[0], most) + 1)] for p in profs]
+
+
 def test_eight_variants(spark, tiny):
     """Rounds are equal inside a framework and fewer in blocks; folding sends other profiles over the same edges; pruning tries fewer values."""
     g = stored(GRAPHS["page_link"](spark, tiny))
