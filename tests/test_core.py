@@ -310,3 +310,18 @@ def test_choices(spark, tiny):
     assert rows(decompose.full(swap(g))) == rows(decompose.folded(swap(g)))
     assert choose_layout(10, 5, 9) == "long" and choose_layout(10, 9, 5) == "local"
     assert decompose.first_local_slot(g, 10**9)[0] == 1
+
+
+@pytest.mark.parametrize("prune", [False, True])
+def test_mixed_rounds_send_hubs_profiles_short(spark, monkeypatch, prune):
+    """No message or profile is longer than the slots that the smaller end of an edge has; hubs on both sides, and profiles and traces as in the folded form."""
+    edges = [(i, j) for i in range(30) for j in (100, 101, 200 + i)] + [(500, 300 + j) for j in range(25)] + [(0, 300)]
+    g = graph(spark, edges)
+    longest, plain = [], decompose.cut
+    monkeypatch.setattr(decompose, "cut", lambda df: (df := plain(df), longest.append(df.agg(F.max(F.size("prof"))).first()[0]) if "prof" in df.columns else None)[0])
+    r = decompose.mixed(g, "sync", prune=prune, keep_trace=True)
+    assert max(longest) <= 4
+    monkeypatch.undo()
+    assert rows(r) == rows(decompose.folded(g))
+    moved = lambda t: sorted(map(tuple, t.where("round > 0 and changed").select("round", "side", "id").distinct().collect()))
+    assert moved(r.trace) == moved(decompose.folded(g, "hist", "sync", keep_trace=True).trace)
