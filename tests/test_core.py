@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from bicores.functions import native
-from bicores.operators import blocks, core_query, decompose, kernels, partitioners, peel
+from bicores.operators import blocks, bounds, core_query, decompose, kernels, partitioners, peel
 from bicores.operators.graph import Bipartite, build_bipartite, neighbors, sample_induced, swap
 from bicores.plans import measures
 from bicores.plans.graphs import GRAPHS
@@ -325,3 +325,12 @@ def test_mixed_rounds_send_hubs_profiles_short(spark, monkeypatch, prune):
     assert rows(r) == rows(decompose.folded(g))
     moved = lambda t: sorted(map(tuple, t.where("round > 0 and changed").select("round", "side", "id").distinct().collect()))
     assert moved(r.trace) == moved(decompose.folded(g, "hist", "sync", keep_trace=True).trace)
+
+
+def test_enumerating_step_refuses_no_graph(spark):
+    """A hub of 2,300 neighbours: over five million candidates, which were refused."""
+    g = graph(spark, [(i, 0) for i in range(2300)] + [(0, 1)])
+    pu, pv = bounds.init_mixed(g)
+    nu, nv = bounds.step_mixed_enumerate(g, pu, pv)
+    got = {r["id"]: r["prof"] for r in nv.collect()}
+    assert got == {0: [2] + [1] * 2299, 1: [2]} and {r["id"]: r["prof"] for r in nu.where("id < 2").collect()} == {0: [2300, 1], 1: [2300]}
