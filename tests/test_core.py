@@ -334,3 +334,21 @@ def test_enumerating_step_refuses_no_graph(spark):
     nu, nv = bounds.step_mixed_enumerate(g, pu, pv)
     got = {r["id"]: r["prof"] for r in nv.collect()}
     assert got == {0: [2] + [1] * 2299, 1: [2]} and {r["id"]: r["prof"] for r in nu.where("id < 2").collect()} == {0: [2300, 1], 1: [2300]}
+
+
+@pytest.mark.parametrize("name, budget", [("order_part", 3_000), ("user_key", 500)])
+def test_large_slots_by_sheets(spark, tiny, monkeypatch, name, budget):
+    """Slots over a task's budget go over sheets in batches, not over tables, and come out the same."""
+    from bicores.operators import sheets
+
+    def refused(*_):
+        raise AssertionError("slots went over tables")
+
+    g = stored(GRAPHS[name](spark, tiny))
+    wanted = decompose.folded(g)
+    monkeypatch.setattr(sheets, "SLOTS_MOST", 20_000)
+    monkeypatch.setattr(decompose, "_rounds", refused)
+    found = decompose.folded(g, budget=budget)
+    for x, y in ((wanted.u_beta, found.u_beta), (wanted.v_beta, found.v_beta)):
+        assert sorted(map(tuple, x.collect())) == sorted(map(tuple, y.collect()))
+    assert found.rounds > 0
