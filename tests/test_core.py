@@ -352,3 +352,21 @@ def test_large_slots_by_sheets(spark, tiny, monkeypatch, name, budget):
     for x, y in ((wanted.u_beta, found.u_beta), (wanted.v_beta, found.v_beta)):
         assert sorted(map(tuple, x.collect())) == sorted(map(tuple, y.collect()))
     assert found.rounds > 0
+
+
+def test_transposed_twice_in_linear_time(spark):
+    """Plans merge both steps into one expression: the inner one must not run again for every slot of the outer one."""
+    import time
+
+    rng = np.random.default_rng(3)
+    tall = [sorted(map(int, rng.integers(1, 45_000, 4_000)), reverse=True) for _ in range(10)]
+    a = spark.createDataFrame([(p,) for p in [*tall, [4, 4, 1], [2]]], "profile array<int>")
+    began = time.perf_counter()
+    there = a.withColumn("alpha", native.transpose("profile", F.element_at("profile", 1)))
+    rows = there.select("profile", "alpha", native.transpose("alpha", F.size("profile")).alias("back"), native.transpose("profile", F.lit(6)).alias("padded")).collect()
+    assert time.perf_counter() - began < 15
+    for r in rows:
+        assert r["back"] == r["profile"]
+        p = np.array(r["profile"])
+        assert r["alpha"] == [int(n) for n in len(p) - np.searchsorted(p[::-1], np.arange(1, p[0] + 1))]
+        assert r["padded"] == [sum(x >= b for x in r["profile"]) for b in range(1, 7)]
