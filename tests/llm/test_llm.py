@@ -386,6 +386,49 @@ def test_language_model_learns_from_long_texts(spark, monkeypatch):
     assert (got["score"] / got["n_tokens"] > -0.3).all() and (got["score"] > got["base_score"]).all()
 
 
+def test_language_model_learns_from_every_row(spark, monkeypatch):
+    """Each learning text is learned from as often as any other, and every one counts for the weight."""
+    rows = [(i, f"number {i} " + "red green blue tea " * (i % 7)) for i in range(300)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    learned = [t for i, t in rows if zlib.crc32(str(i).encode()) % 7 != 2]
+    context = spark.sparkContext
+    types, texts_seen, scored = context.accumulator(0), context.accumulator(0), []
+    fitted, passages_of, fit = lm.fitted, lm.passages_of, lm.fitted_weight
+
+    def counted(batches, *a):
+        done = fitted(batches, *a)
+        types.add(done.targets)
+        return done
+
+    def watched(batches):
+        for batch in batches:
+            texts_seen.add(len(batch))
+            yield from passages_of([batch])
+
+    monkeypatch.setattr(lm, "fitted", counted)
+    monkeypatch.setattr(lm, "passages_of", watched)
+    monkeypatch.setattr(lm, "fitted_weight", lambda table: scored.append(table) or fit(table))
+    got = lm.scores(df).toPandas()
+    assert len(got) == 300 and texts_seen.value == len(learned)
+    assert types.value == sum(len(i) for t in learned for i in lm.subwords([*lm.words_of(t), lm.END], None))
+    # the weight's likelihoods are those of all learning rows
+    counts = collections.Counter(w for t in learned for w in [*lm.words_of(t), lm.END])
+    below, low = sum(counts.values()) + len(counts) + 1, np.zeros(len(lm.GRID))
+    for r in scored[0].where("likelihoods is not null").collect():
+        low += r["likelihoods"]
+    network = got[~got["held_out"]]["attention_score"].sum() * math.log(10)
+    base = sum(math.log(max(counts[w], 1) / below) for t in learned for w in [*lm.words_of(t), lm.END])
+    assert (low >= lm.GRID * network + (1 - lm.GRID) * base - 1e-6).all()  # a mixture's logarithm is above the mixed logarithms
+    n_tokens = sum(len(lm.words_of(t)) + 1 for t in learned)
+    assert (low <= n_tokens * 1e-9).all() and low.argmax() == int(abs(lm.GRID - fit(scored[0])).argmin())
+
+
+def test_sums_of_logarithms():
+    rng = np.random.default_rng(3)
+    p, firsts = rng.random(500) * 1e-11, np.array([0, 1, 2, 40, 41, 300])
+    assert np.allclose(lm.log_sums(p, firsts), np.add.reduceat(np.log(p), firsts))
+
+
 @pytest.fixture(scope="module")
 def model(texts):
     """A model of 60 documents, made without Spark; and its word counts."""
