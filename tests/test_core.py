@@ -370,3 +370,47 @@ def test_transposed_twice_in_linear_time(spark):
         p = np.array(r["profile"])
         assert r["alpha"] == [int(n) for n in len(p) - np.searchsorted(p[::-1], np.arange(1, p[0] + 1))]
         assert r["padded"] == [sum(x >= b for x in r["profile"]) for b in range(1, 7)]
+
+
+def _climbed(runs, of):
+    return sorted((of[i], a, b) for i, first, last, b in runs for a in range(first, last + 1))
+
+
+def test_climbing_slots_agrees_and_steps_over_equal_ones():
+    rng = np.random.default_rng(11)
+    for n in range(40):
+        m = np.unique(rng.integers(0, [6 + n, 9], (40 + 4 * n, 2)), axis=0)
+        u, v = (np.unique(x, return_inverse=True)[1] for x in m.T)
+        for low in (1, 2):
+            keep = np.bincount(u)[u] >= low
+            x, y = (np.unique(e[keep], return_inverse=True)[1] for e in (u, v))
+            if not len(x):
+                continue
+            wanted = [[], []]
+            for a, at, bu, av, bv, _ in kernels.slot_run(x, y, low, 99):
+                wanted[0] += zip(at.tolist(), [a] * len(at), bu.tolist(), strict=True)
+                wanted[1] += zip(av.tolist(), [a] * len(av), bv.tolist(), strict=True)
+            found = [[], []]
+            for side, at, first, last, b in kernels.slot_climb(x, y, low, 99):
+                found[side] += zip(at.tolist(), first.tolist(), last.tolist(), b.tolist(), strict=True)
+            for side in (0, 1):
+                assert _climbed(found[side], range(10**4)) == sorted(wanted[side])
+    # a hub of 3,000 leaves is settled in one step
+    hub = np.zeros(3000, int), np.arange(3000)
+    assert sum(len(at) for _, at, *_ in kernels.slot_climb(*hub, 1, 3000)) == 3001
+
+
+@pytest.mark.parametrize("budget", [10**9, 900, 60])
+def test_duality_stays_in_runs(spark, tiny, monkeypatch, budget):
+    """A hub of 3,000 pages that share all its slots: nine million rows of slots, a few thousand of runs."""
+    g = build_bipartite(spark.createDataFrame([(i, "hub") for i in range(3000)] + [(i, f"p{i % 40}") for i in range(300)], "u long, v string"), "u", "v") if budget == 10**9 else GRAPHS["page_link"](spark, tiny)
+    own, turned = decompose.folded_runs(g, budget), decompose.folded_runs(swap(g), budget)
+    assert sum(x.count() for x in (*own, *turned)) < 60_000
+    assert measures.dual_rows(own, turned).count() == 0
+    if budget < 10**9:
+        rows = lambda runs: sorted((r["id"], a, r["beta"]) for r in runs.collect() for a in range(r["first"], r["last"] + 1))
+        r = decompose.folded(g)
+        assert rows(own[0]) == sorted(map(tuple, r.u_beta.collect())) and rows(own[1]) == sorted(map(tuple, r.v_beta.collect()))
+        lower = own[0].select("id", "first", "last", F.when(F.col("beta") > 1, F.col("beta") - 1).otherwise(1).alias("beta"))
+        wanted = measures.exact_match(decompose.Result(lower.select("id", F.explode(F.sequence("first", "last")).alias("alpha"), F.col("beta").cast("int").alias("beta")), r.v_beta), r)
+        assert sorted(map(tuple, measures.dual_rows((lower, own[1]), turned).collect())) == sorted(map(tuple, wanted.collect())) != []
