@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from bicores.functions import native
 from bicores.operators import blocks, bounds, core_query, decompose, kernels, partitioners, peel
 from bicores.operators.graph import Bipartite, build_bipartite, neighbors, sample_induced, swap
-from bicores.plans import measures
+from bicores.plans import catalogue, measures
 from bicores.plans.graphs import GRAPHS
 from bicores.plans.optimizer import cheaper_side, choose_layout
 from bicores.plans.workloads import EXAMPLE, measured
@@ -414,3 +414,25 @@ def test_duality_stays_in_runs(spark, tiny, monkeypatch, budget):
         lower = own[0].select("id", "first", "last", F.when(F.col("beta") > 1, F.col("beta") - 1).otherwise(1).alias("beta"))
         wanted = measures.exact_match(decompose.Result(lower.select("id", F.explode(F.sequence("first", "last")).alias("alpha"), F.col("beta").cast("int").alias("beta")), r.v_beta), r)
         assert sorted(map(tuple, measures.dual_rows((lower, own[1]), turned).collect())) == sorted(map(tuple, wanted.collect())) != []
+
+
+def test_many_vertex_rounds_plan_in_time(spark):
+    """On a path a change goes one vertex a round; sizes that Spark estimates must not multiply from round to round."""
+    g = Bipartite(spark.createDataFrame([(i, j) for i in range(10) for j in (i, i + 1) if (i, j) != (0, 0)], "u long, v long"))
+    pu, _, rounds, _ = decompose._mixed_rounds(g, "sync", True, 100, False)
+    digits = int(str(pu._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())).bit_length()
+    assert rounds > 8 and digits < 200 * rounds
+
+
+def test_candidates_scan_the_graph_once(spark, monkeypatch):
+    """The trace and both counts start from one stored edge table."""
+    reads = spark.sparkContext.accumulator(0)
+
+    def rows(batches):
+        for b in batches:
+            reads.add(len(b))
+            yield b
+
+    edges = spark.createDataFrame([(i, j) for i in range(6) for j in range(i, 7)], "u long, v long")
+    found = catalogue.tried(Bipartite(edges.mapInPandas(rows, "u long, v long"))).collect()
+    assert reads.value == edges.count() and found and all(r["pruned"] <= r["base"] for r in found)
