@@ -1,17 +1,20 @@
 """Worked example, hand graphs, random graphs against brute force, and regressions of rounds and traffic."""
 
+import time
+from pathlib import Path
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from bicores.functions import native
-from bicores.operators import blocks, bounds, core_query, decompose, kernels, partitioners, peel
+from bicores.operators import blocks, bounds, core_query, decompose, kernels, partitioners, peel, sheets
 from bicores.operators.graph import Bipartite, build_bipartite, neighbors, sample_induced, swap
 from bicores.plans import catalogue, measures
 from bicores.plans.graphs import GRAPHS
 from bicores.plans.optimizer import cheaper_side, choose_layout
 from bicores.plans.workloads import EXAMPLE, measured
-from bicores.state import stored
+from bicores.state import cut, stored
 
 
 def graph(spark, edges):
@@ -416,6 +419,28 @@ def test_duality_stays_in_runs(spark, tiny, monkeypatch, budget):
         assert sorted(map(tuple, measures.dual_rows((lower, own[1]), turned).collect())) == sorted(map(tuple, wanted.collect())) != []
 
 
+def test_duality_leaves_no_news_on_disk(spark, tiny, monkeypatch):
+    """Both decompositions start from one stored edge table, and the shuffle files of a turn over sheets go with the next one."""
+    reads = spark.sparkContext.accumulator(0)
+
+    def rows(batches):
+        for b in batches:
+            reads.add(len(b))
+            yield b
+
+    edges = cut(GRAPHS["page_link"](spark, tiny).edges)
+    g = Bipartite(edges.mapInPandas(rows, ", ".join(" ".join(c) for c in edges.dtypes)))
+    monkeypatch.setattr(decompose.folded_runs, "__defaults__", (900, decompose.MAX_ROUNDS))
+    folders = list(spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString())
+    written = lambda: {f.name.split("_")[1] for d in folders for f in Path(d).rglob("shuffle_*.data")}
+    assert catalogue.duality(g).count() == 0 and reads.value == edges.count()
+    g, turns, turned = stored(g), [], sheets._turned
+    before = written()
+    monkeypatch.setattr(sheets, "_turned", lambda *a: time.sleep(1) or turns.append(len(written() - before)) or turned(*a))
+    sheets.settled(g, [(1, 2)], 1000, 3, 100)
+    assert len(turns) > 5 and max(turns[2:]) <= 1
+
+
 def test_many_vertex_rounds_plan_in_time(spark):
     """On a path a change goes one vertex a round; sizes that Spark estimates must not multiply from round to round."""
     g = Bipartite(spark.createDataFrame([(i, j) for i in range(10) for j in (i, i + 1) if (i, j) != (0, 0)], "u long, v long"))
