@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from bicores.functions import native
 from bicores.operators import blocks, bounds, core_query, decompose, kernels, partitioners, peel, sheets
 from bicores.operators.graph import Bipartite, build_bipartite, neighbors, sample_induced, swap
-from bicores.plans import catalogue, measures
+from bicores.plans import catalogue, measures, workloads
 from bicores.plans.graphs import GRAPHS
 from bicores.plans.optimizer import cheaper_side, choose_layout
 from bicores.plans.workloads import EXAMPLE, measured
@@ -461,3 +461,26 @@ def test_candidates_scan_the_graph_once(spark, monkeypatch):
     edges = spark.createDataFrame([(i, j) for i in range(6) for j in range(i, 7)], "u long, v long")
     found = catalogue.tried(Bipartite(edges.mapInPandas(rows, "u long, v long"))).collect()
     assert reads.value == edges.count() and found and all(r["pruned"] <= r["base"] for r in found)
+
+
+def test_workers_are_tasks_of_the_session(spark, tiny):
+    """exp4 starts no process of its own, and bounds the tasks of the stages that it measures."""
+    context, conf, tasks = spark.sparkContext, dict(spark.conf.getAll), {}
+    timed = measures.timed
+
+    def traced(fn):
+        group = f"exp4-{len(tasks)}"
+        context.setJobGroup(group, group)
+        out, status = timed(fn), context.statusTracker()
+        context.setJobGroup("", "")
+        stages = [status.getStageInfo(s) for j in status.getJobIdsForGroup(group) for s in status.getJobInfo(j).stageIds]
+        tasks[group] = int(spark.conf.get("spark.sql.shuffle.partitions")), max(s.numTasks for s in stages if s)
+        return out
+
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(measures, "timed", traced)
+        found = workloads.exp4_workers(spark, tiny, workers=(1, 2), n_blocks=(2,)).collect()
+    assert [(r["framework"], r["workers"], r["blocks"]) for r in found] == [("vertex", 1, 0), ("block", 1, 2), ("vertex", 2, 0), ("block", 2, 2)]
+    assert len({(r["framework"], r["rounds"], r["messages"], r["bytes"]) for r in found}) == 2 and all(r["seconds"] > 0 for r in found)
+    assert [w for w, _ in tasks.values()] == [4, 1, 1, 2, 2] and all(n <= 6 * w for w, n in tasks.values()), tasks
+    assert spark.conf.get("spark.sql.shuffle.partitions") == conf["spark.sql.shuffle.partitions"]
