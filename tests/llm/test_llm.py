@@ -736,3 +736,14 @@ def test_hot_null_ids_and_texts_are_spread(spark):
     assert len(splits) == 8 and max(r["count"] for r in splits) < 40
     got = lm.scores(df).collect()
     assert len(got) == 120 and all(r["score"] < 0 for r in got)
+
+
+def test_passages_are_encoded_as_their_words():
+    """The types of a passage are those of its words in a row, the end behind the last passage."""
+    type_of = (np.arange(2 * lm.ALL_IDS) % lm.N_TYPES).astype(np.int32)
+    texts = pd.DataFrame({"place": [0, 1, 2, 3], "text": ["The cat, the CAT\tsat", "", "naïve Ünder 12ab!?", " "], "last": [True, True, False, False]})
+    found = next(lm.encoded([texts], type_of, None))
+    for text, last, types in zip(texts["text"], texts["last"], found["types"], strict=True):
+        ids = lm.subwords([*lm.words_of(text), lm.END] if last else lm.words_of(text), None)
+        wanted = [type_of[i + (k > 0) * lm.ALL_IDS] for w in ids for k, i in enumerate(w.tolist())]
+        assert np.frombuffer(types, "<i4").tolist() == wanted
