@@ -339,6 +339,31 @@ def test_enumerating_step_refuses_no_graph(spark):
     assert got == {0: [2] + [1] * 2299, 1: [2]} and {r["id"]: r["prof"] for r in nu.where("id < 2").collect()} == {0: [2300, 1], 1: [2300]}
 
 
+def test_enumerating_step_sends_corners(spark):
+    """Hubs with 20,000 common neighbours: profiles travel by corners, and values that the same neighbours cover are tried together; whole profiles and single values took minutes a step."""
+    n = 20_000
+    g = graph(spark, [(i, j) for i in range(n) for j in range(3 if i % 2 else 4)])
+    begun = time.monotonic()
+    got = decompose.mixed(g, schedule="sync", enumerate_=True)
+    found = sorted(map(tuple, got.u_beta.where("id < 2").collect()))
+    assert time.monotonic() - begun < 90
+    assert found == [(0, a, n if a < 4 else n // 2) for a in range(1, 5)] + [(1, a, n) for a in range(1, 4)]
+    assert rows(got) == rows(decompose.folded(g))
+
+
+def test_tried_values_against_all_pairs():
+    """Random profiles: every slot and value counted against every neighbour, in chunks of a few pairs too."""
+    rng = np.random.default_rng(5)
+    for most in (1, 40, 4_000_000):
+        owner = rng.permutation(np.concatenate((np.arange(7), rng.integers(0, 7, 30))))
+        profiles = [np.sort(rng.integers(1, 9, rng.integers(1, 9)))[::-1] for _ in owner]
+        ends = [np.flatnonzero(np.append(p[1:] != p[:-1], True)) for p in profiles]
+        flat, d = kernels.tried(owner, np.array([len(x) for x in ends]), np.concatenate(ends) + 1, np.concatenate([p[x] for p, x in zip(profiles, ends, strict=True)]), 7, most)
+        near = [[p for p, o in zip(profiles, owner, strict=True) if o == x] for x in range(7)]
+        wanted = [max((j for j in range(1, 9) if sum(len(p) >= j and p[j - 1] >= i for p in near[x]) >= i), default=0) for x in range(7) for i in range(1, len(near[x]) + 1)]
+        assert flat.tolist() == wanted and d.tolist() == [len(x) for x in near]
+
+
 @pytest.mark.parametrize("name, budget", [("order_part", 3_000), ("user_key", 500)])
 def test_large_slots_by_sheets(spark, tiny, monkeypatch, name, budget):
     """Slots over a task's budget go over sheets in batches, not over tables, and come out the same."""
