@@ -4,6 +4,7 @@ import time
 from pathlib import Path
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -364,6 +365,42 @@ def test_tried_values_against_all_pairs():
         assert flat.tolist() == wanted and d.tolist() == [len(x) for x in near]
 
 
+def test_news_of_a_turn_take_no_more_room_than_rows():
+    """Turns over sheets by hand: a part whose bounds fell in many places sends rows of bounds, not a place for each, and slots settle as in one task."""
+    rng = np.random.default_rng(3)
+    pairs = np.unique(rng.integers(0, 60, (900, 2)) // [1, 2], axis=0)
+    u, v, parts, low, high = pairs[:, 0], pairs[:, 1], 3, 4, 9
+    part = lambda own, other: [sheets.sheet(pd.DataFrame({"q": other[own % parts == p] % parts, "own": own[own % parts == p], "other": other[own % parts == p]}), parts) for p in range(parts)]
+    parted, held, largest, turns = {"U": part(u, v), "V": part(v, u)}, {"U": [None] * parts, "V": [None] * parts}, 0.0, 0
+    news = [[(p, (None, None, x["deg"][x["seen"][to]])) for p, x in enumerate(parted["U"])] for to in range(parts)]
+    while any(news):
+        side, sent = "VU"[turns % 2], [[] for _ in range(parts)]
+        for p, x in enumerate(parted[side]):
+            held[side][p], out = sheets.turn(x, held[side][p], news[p], (low, high), side, turns < 2, np.uint8)
+            for to, (fell, where, what) in out:
+                sent[to].append((p, (fell, where, what)))
+                if fell is not None:
+                    room = sum(np.asarray(n).nbytes for n in [*where, *what] if n is not None)
+                    largest = max(largest, room / ((high - low + 1) * len(x["seen"][to])))
+        news, turns = sent, turns + 1
+    assert 0 < largest <= 1
+    du = np.bincount(u)
+    for a in range(low, high + 1):
+        some = du[u] >= a
+        (us, ui), (vs, vi) = (np.unique(e[some], return_inverse=True) for e in (u, v))
+        for side, ids, b in zip("UV", (us, vs), kernels.slot_peel(ui, vi, a), strict=True):
+            got = {i: n for x, h in zip(parted[side], held[side], strict=True) for i, n in zip(x["ids"].tolist(), h["own"][a - low].tolist(), strict=True) if n}
+            assert got == {i: n for i, n in zip(ids.tolist(), b.tolist(), strict=True) if n}
+
+
+def test_descending_shares():
+    rng = np.random.default_rng(1)
+    for top in (1, 2, 300, 2**31):
+        owner, values = np.sort(rng.integers(0, 9, 200)), rng.integers(0, top, 200)
+        wanted = np.concatenate([np.sort(values[owner == o])[::-1] for o in range(9)])
+        assert kernels.descending(values, owner).tolist() == wanted.tolist()
+
+
 @pytest.mark.parametrize("name, budget", [("order_part", 3_000), ("user_key", 500)])
 def test_large_slots_by_sheets(spark, tiny, monkeypatch, name, budget):
     """Slots over a task's budget go over sheets in batches, not over tables, and come out the same."""
