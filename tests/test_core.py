@@ -393,6 +393,21 @@ def test_news_of_a_turn_take_no_more_room_than_rows():
             assert got == {i: n for i, n in zip(ids.tolist(), b.tolist(), strict=True) if n}
 
 
+def test_large_slots_are_peeled_over_sheets(spark, tiny, monkeypatch):
+    """All large slots at once and beta bit by bit, not slot by slot over tables for every value of beta; by deletion, so without the bounds' turns."""
+    def never(*_):
+        raise AssertionError
+
+    monkeypatch.setattr(decompose, "_peeled_slot", never)
+    monkeypatch.setattr(sheets, "turn", never)
+    monkeypatch.setattr(sheets, "SLOTS_MOST", 12_000)
+    g = stored(GRAPHS["order_part"](spark, tiny))
+    by_degree = decompose.live_edges(g)
+    low, _ = decompose.first_local_slot(g, 3_000, by_degree)
+    assert low > 3 and len(decompose.batches_of(by_degree, 1, low - 1, 12_000)) > 1
+    assert rows(decompose.peel(g, 3_000)) == rows(decompose.folded(g))
+
+
 def test_descending_shares():
     rng = np.random.default_rng(1)
     for top in (1, 2, 300, 2**31):
